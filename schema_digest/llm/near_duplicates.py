@@ -1,7 +1,7 @@
 """Near duplicates by b-bit MinHash over word shingles, with every link confirmed on the full sets.
 
 1. One pass makes each document's set of shingle hashes and keeps of it: its size, a 128-bit digest of the set, the
-   keys of BANDS bands of ROWS full minima, and the low BITS bits of all minima, packed as bit planes.
+   keys of BANDS bands of ROWS full minima, and the low BITS bits of all MINIMA minima, packed as bit planes.
 2. Documents with equal sets are one class, and only its smallest id goes on, so that a group of copies of any size
    costs one row.
 3. Classes that share a band key with others link to the smallest of that bucket (a star, never all pairs). The
@@ -32,8 +32,8 @@ from .frames import batch, checkpointed
 from .kernels import LOWER, SPACE_WORDS, buffers, mix, slices, stream, window_hashes, windows_of_rows, word_hashes, words
 
 WIDTH, NUMERATOR = 5, 85
-BANDS, ROWS, BITS, SIGMAS, BLOCK = 32, 4, 2, 5.0, 1024
-_TURN, _TIMES = stream(11, BANDS * ROWS), stream(12, BANDS * ROWS) | np.uint64(1)
+BANDS, ROWS, MINIMA, BITS, SIGMAS, BLOCK = 32, 4, 512, 2, 5.0, 1024
+_TURN, _TIMES = stream(11, MINIMA), stream(12, MINIMA) | np.uint64(1)
 _FOLD = stream(13, ROWS) | np.uint64(1)
 
 
@@ -60,7 +60,7 @@ def shingle_sets(column: pa.Array, width: int = WIDTH) -> tuple[np.ndarray, np.n
 
 
 def minima(values: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """The minima of each non-empty row under all BANDS * ROWS functions."""
+    """The minima of each non-empty row under all MINIMA functions."""
     out = np.empty((len(first) - 1, len(_TURN)), np.uint64)
     for i, (turn, times) in enumerate(zip(_TURN, _TIMES, strict=True)):
         out[:, i] = np.minimum.reduceat((values ^ turn) * times, first[:-1])
@@ -105,7 +105,7 @@ def sketch(docs: DataFrame, width: int = WIDTH) -> DataFrame:
                 low = minima(values, lead)
                 one, two = np.add.reduceat(mix(values), lead[:-1]), np.add.reduceat(mix(values ^ _TURN[0]), lead[:-1])
                 packed = pack(low)
-                keys = mix((low.reshape(len(some), BANDS, ROWS) * _FOLD).sum(2, dtype=np.uint64) + np.arange(BANDS, dtype=np.uint64)).view(np.int64)
+                keys = mix((low[:, : BANDS * ROWS].reshape(len(some), BANDS, ROWS) * _FOLD).sum(2, dtype=np.uint64) + np.arange(BANDS, dtype=np.uint64)).view(np.int64)
                 for j, i in enumerate(some):
                     set_a[i], set_b[i], bits[i], bands[i] = int(one[j].view(np.int64)), int(two[j].view(np.int64)), packed[j].tobytes(), keys[j]
             yield batch(schema, b.column(0).cast(pa.int64()), size, set_a, set_b, bits, bands)
@@ -149,22 +149,25 @@ def confirm(pairs: DataFrame, texts: DataFrame, numerator: int = NUMERATOR, widt
 
 
 def across(rows: DataFrame, threshold: float, block: int = BLOCK) -> DataFrame:
-    """Candidates (a, b) among bucket mates (band, id, size, label, bits) of different labels, from blocks of bounded size."""
+    """Candidates (a, b) among bucket mates (band, id, size, label, bits, bands) of different labels, from blocks of bounded size."""
     n = F.count(F.lit(1)).over(Window.partitionBy("band"))
     blocks = F.ceil(n / F.lit(block)).cast("int")
     dealt = rows.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("first"), (F.col("own") >= F.col("other")).alias("second"), "id", "size", "label", "bits")
+    dealt = dealt.select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("first"), (F.col("own") >= F.col("other")).alias("second"), "id", "size", "label", "bits", "bands")
     cut = least_estimate(threshold)
 
     def run(t: pa.Table) -> pa.Table:
         ids, size, label = (t.column(c).to_numpy() for c in ("id", "size", "label"))
         bits = np.frombuffer(b"".join(t.column("bits").to_pylist()), np.uint8).reshape(len(ids), -1)
+        bands, here = np.array(t.column("bands").to_pylist(), np.int64), t.column("band")[0].as_py()
         one, two = np.flatnonzero(t.column("first").to_numpy()), np.flatnonzero(t.column("second").to_numpy())
         a, b = [], []
         for k in one:
             mate = two[(label[two] != label[k]) & (100 * np.minimum(size[two], size[k]) >= 100 * threshold * np.maximum(size[two], size[k]))]
             if len(mate):
                 mate = mate[similarity(bits[mate], bits[k]) >= cut]
+                # a pair that shares several buckets is made in the first of them only
+                mate = mate[bands[k][(bands[mate] == bands[k]).argmax(1)] == here]
                 a.append(np.maximum(ids[mate], ids[k]))
                 b.append(np.minimum(ids[mate], ids[k]))
         schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
@@ -186,7 +189,7 @@ def classes(docs: DataFrame, numerator: int = NUMERATOR, width: int = WIDTH) ->
     banded = rep.select(F.explode("bands").alias("band"), F.col("doc_id").alias("id"))
     mates = Window.partitionBy("band")
     shared = checkpointed(banded.withColumn("hub", F.min("id").over(mates)).withColumn("n", F.count(F.lit(1)).over(mates)).where("n > 1").select("band", "id", "hub"))
-    bits = rep.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("size"), "bits").join(shared.select("id").distinct(), "id", "left_semi")
+    bits = rep.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("size"), "bits", "bands").join(shared.select("id").distinct(), "id", "left_semi")
     texts = checkpointed(docs.join(shared.select(F.col("id").alias("doc_id")).distinct(), "doc_id", "left_semi"))
     threshold = numerator / 100
     cut = least_estimate(threshold)
@@ -208,7 +211,7 @@ def classes(docs: DataFrame, numerator: int = NUMERATOR, width: int = WIDTH) ->
     # buckets that still hold several components
     known = shared.join(label.withColumnRenamed("node", "id"), "id", "left").select("band", "id", F.coalesce("component", "id").alias("label"))
     mixed = known.withColumn("lo", F.min("label").over(mates)).withColumn("hi", F.max("label").over(mates)).withColumn("m", F.count(F.lit(1)).over(mates)).where("lo < hi AND m > 2").select("band", "id", "label")
-    rest = across(mixed.join(bits, "id").select("band", "id", "size", "label", "bits"), threshold).join(stars, ["a", "b"], "left_anti")
+    rest = across(mixed.join(bits, "id").select("band", "id", "size", "label", "bits", "bands"), threshold).join(stars, ["a", "b"], "left_anti")
     rest = checkpointed(rest)
     if not rest.isEmpty():
         label = components(links.union(confirm(rest, texts, numerator, width)))
