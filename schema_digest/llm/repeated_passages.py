@@ -29,7 +29,7 @@ from .kernels import SPACE_WORDS, buffers, slices, take_ranges, window_hashes, w
 from .window_runs import covered, numbered, pack, ranges_by_row, runs, unpack, with_ranges
 
 WIDTH, GRAM = 13, 2
-SHARD_BYTES, FLUSH_BYTES, SUFFIXES = 4 << 20, 12 << 20, 1 << 20
+SHARD_BYTES, FLUSH_BYTES, SUFFIXES = 4 << 20, 6 << 20, 1 << 20
 
 
 def _deal(shards: int, width: int):
@@ -42,25 +42,19 @@ def _deal(shards: int, width: int):
             if not len(start):
                 continue
             at, count, row, least = runs(window_hashes(hashes, GRAM), start, row, width - GRAM + 1)
-            table, code = np.unique(hashes, return_inverse=True)
-            spot = np.zeros(len(table), np.int64)
             shard = (least % np.uint64(shards)).astype(np.int64)
             order = np.argsort(shard, kind="stable")
             edges = np.searchsorted(shard[order], np.arange(shards + 1))
             keys, ids = b.column(0).to_numpy(), b.column(1).to_numpy()
+            low, high = starts[at], ends[at + count + width - 2]
             blobs = []
             for s in range(shards):
                 own = order[edges[s] : edges[s + 1]]
                 if not len(own):
                     continue
-                content = code[take_ranges(at[own], count[own] + width - 1)]
-                seen = np.zeros(len(table), bool)
-                seen[content] = True
-                used = np.flatnonzero(seen)
-                spot[used] = np.arange(len(used))
-                small = np.uint16 if len(used) < 1 << 16 else np.uint32
+                content = flat[take_ranges(low[own], high[own] - low[own])]
                 rows, local = np.unique(row[own], return_inverse=True)
-                blobs.append((s, pack(table[used], spot[content].astype(small), keys[rows], ids[rows], local.astype(np.int32), (at[own] - first[row[own]]).astype(np.int32), count[own].astype(np.int32), least[own])))
+                blobs.append((s, pack(content, (high[own] - low[own]).astype(np.int32), keys[rows], ids[rows], local.astype(np.int32), (at[own] - first[row[own]]).astype(np.int32), count[own].astype(np.int32), (least[own] >> np.uint64(32)).astype(np.uint32))))
             yield batch(pa.schema([("shard", pa.int32()), ("blob", pa.binary())]), [x[0] for x in blobs], [x[1] for x in blobs])
 
     return run
@@ -95,13 +89,13 @@ def _mark(width: int):
         near = np.zeros(len(least), bool)
         equal = least[order][1:] == least[order][:-1]
         near[order[1:][equal]] = near[order[:-1][equal]] = True
-        pieces, owners, places, counts, done = [], [], [], [], 0
-        for table, content, keys, ids, local, place, count, own in parts:
+        pieces, sizes, owners, places, counts, done = [], [], [], [], [], 0
+        for content, length, keys, ids, local, place, count, own in parts:
             keep = np.flatnonzero(near[done : done + len(own)])
             done += len(own)
-            size = count.astype(np.int64) + width - 1
-            begin = np.cumsum(size) - size
-            pieces.append(table[content[take_ranges(begin[keep], size[keep])]])
+            length = length.astype(np.int64)
+            pieces.append(content[take_ranges((np.cumsum(length) - length)[keep], length[keep])])
+            sizes.append(length[keep])
             owners.append(np.stack([keys[local[keep]], ids[local[keep]]]))
             places.append(place[keep].astype(np.int64))
             counts.append(count[keep].astype(np.int64))
@@ -110,7 +104,10 @@ def _mark(width: int):
         count, place, owner = np.concatenate(counts), np.concatenate(places), np.concatenate(owners, axis=1)
         if not len(count):
             return pa.Table.from_batches([batch(schema, [], [])])
-        _, tokens = np.unique(np.concatenate(pieces), return_inverse=True)
+        flat, length = np.concatenate(pieces), np.concatenate(sizes)
+        del pieces, sizes
+        starts, ends, _ = words(flat, np.concatenate([[0], np.cumsum(length)]), SPACE_WORDS)
+        _, tokens = np.unique(word_hashes(flat, starts, ends), return_inverse=True)
         size = count + width - 1
         suffix = take_ranges(np.cumsum(size) - size, count)
         run_of = np.repeat(np.arange(len(count)), count)
