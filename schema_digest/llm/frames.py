@@ -34,8 +34,12 @@ def bytes_of(df: DataFrame) -> int:
     return sum(int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
 
 
-def shards_for(df: DataFrame, shard_bytes: int) -> int:
-    return max(1, -(-min(bytes_of(df), 1 << 60) // shard_bytes))
+def shards_for(df: DataFrame, shard_bytes: int, text: str = "text") -> int:
+    """How many shards the texts need; where Spark doesn't know the size of an input, the texts are measured."""
+    size = bytes_of(df)
+    if size >= 1 << 50:
+        size = (df.agg(F.sum(F.octet_length(text))).first()[0] or 0) // 2
+    return max(1, -(-size // shard_bytes))
 
 
 def shared_folder(spark: SparkSession) -> str:

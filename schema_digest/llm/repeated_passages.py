@@ -44,14 +44,13 @@ def _deal(shards: int, width: int):
             at, count, row, least = runs(window_hashes(hashes, GRAM), start, row, width - GRAM + 1)
             shard = (least % np.uint64(shards)).astype(np.int64)
             order = np.argsort(shard, kind="stable")
-            edges = np.searchsorted(shard[order], np.arange(shards + 1))
+            present, edges = np.unique(shard[order], return_index=True)
+            edges = np.append(edges, len(order))
             keys, ids = b.column(0).to_numpy(), b.column(1).to_numpy()
             low, high = starts[at], ends[at + count + width - 2]
             blobs = []
-            for s in range(shards):
-                own = order[edges[s] : edges[s + 1]]
-                if not len(own):
-                    continue
+            for k, s in enumerate(present.tolist()):
+                own = order[edges[k] : edges[k + 1]]
                 content = flat[take_ranges(low[own], high[own] - low[own])]
                 rows, local = np.unique(row[own], return_inverse=True)
                 blobs.append((s, pack(content, (high[own] - low[own]).astype(np.int32), keys[rows], ids[rows], local.astype(np.int32), (at[own] - first[row[own]]).astype(np.int32), count[own].astype(np.int32), (least[own] >> np.uint64(32)).astype(np.uint32))))

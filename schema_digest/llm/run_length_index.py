@@ -65,14 +65,14 @@ def _deal(shards: int, width: int, gram: int):
             multiple = several(grams, at, count, least, width - gram + 1)
             shard = (least % np.uint64(shards)).astype(np.int64)
             order = np.argsort(shard, kind="stable")
-            edges = np.searchsorted(shard[order], np.arange(shards + 1))
+            present, edges = np.unique(shard[order], return_index=True)
+            edges = np.append(edges, len(order))
             keys = b.column(0).to_numpy()
             blobs = []
-            for s in range(shards):
-                own = order[edges[s] : edges[s + 1]]
-                if len(own):
-                    content = flat[take_ranges(at[own], count[own] + width - 1)]
-                    blobs.append((s, pack(content, keys[row[own]], (at[own] - offsets[row[own]]).astype(np.int32), count[own].astype(np.int32), least[own], multiple[own])))
+            for k, s in enumerate(present.tolist()):
+                own = order[edges[k] : edges[k + 1]]
+                content = flat[take_ranges(at[own], count[own] + width - 1)]
+                blobs.append((s, pack(content, keys[row[own]], (at[own] - offsets[row[own]]).astype(np.int32), count[own].astype(np.int32), least[own], multiple[own])))
             yield batch(pa.schema([("shard", pa.int32()), ("blob", pa.binary())]), [x[0] for x in blobs], [x[1] for x in blobs])
 
     return run
