@@ -71,16 +71,16 @@ def examples(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list,
     spark = docs.sparkSession
     side = F.broadcast(spark.createDataFrame(list(chosen.items()), "example_id long, example_label int"))
     rows = docs.select("doc_id", "text").join(side, F.col("doc_id") == F.col("example_id")).groupBy("example_id", "example_label").agg(F.min(F.coalesce("text", F.lit(""))).alias("text"))
-    reduced = rows.select("example_id", "example_label", "text").mapInArrow(_reduce, "example_id long, example_label int, terms array<long>, tf array<int>")
+    reduced = rows.select("example_id", "example_label", "text").mapInArrow(_reduce, "example_id long, example_label int, terms binary, tf binary")
     return [tuple(r) for r in reduced.orderBy("example_id").collect()], counts
 
 
 def _reduce(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    schema = pa.schema([("example_id", pa.int64()), ("example_label", pa.int32()), ("terms", pa.list_(pa.int64())), ("tf", pa.list_(pa.int32()))])
+    schema = pa.schema([("example_id", pa.int64()), ("example_label", pa.int32()), ("terms", pa.binary()), ("tf", pa.binary())])
     for b in slices(batches):
         row, hashes, n = terms_of(b.column(2))
         own = [np.unique(hashes[row == i], return_counts=True) for i in range(n)]
-        yield batch(schema, b.column(0), b.column(1), [t.view(np.int64).tolist() for t, _ in own], [c.tolist() for _, c in own])
+        yield batch(schema, b.column(0), b.column(1), [t.tobytes() for t, _ in own], [c.astype(np.int32).tobytes() for _, c in own])
 
 
 def sieve_of(vocabulary: np.ndarray) -> np.ndarray:
@@ -101,10 +101,13 @@ class Index:
         self.trivial = not len(rows) or y.min() == y.max()
         if self.trivial:
             return
-        own = [np.array(r[2], np.int64).view(np.uint64) for r in rows]
-        tf = [np.array(r[3], np.float64) for r in rows]
-        every, at = np.unique(np.concatenate(own), return_inverse=True)
-        label = np.repeat(y, [len(o) for o in own])
+        # the terms stay packed but for one flat array, as they are the largest thing that the driver holds
+        own = [np.frombuffer(r[2], np.uint64) for r in rows]
+        flat = np.concatenate(own)
+        every = np.unique(flat)
+        at = np.searchsorted(every, flat).astype(np.int32)
+        del flat
+        label = np.repeat(y.astype(np.int8), [len(o) for o in own])
         n1, n0 = max(1, y.sum()), max(1, (1 - y).sum())
         in1, in0 = np.bincount(at, label == 1, len(every)), np.bincount(at, label == 0, len(every))
         h = lambda q: -(q * np.log(np.clip(q, 1e-12, 1)) + (1 - q) * np.log(np.clip(1 - q, 1e-12, 1)))
@@ -119,7 +122,7 @@ class Index:
         usable = np.flatnonzero((in1 >= 3) & (gain(in1, in0) > GAIN))
         spot = np.full(len(every), -1)
         spot[usable] = np.arange(len(usable))
-        example = np.repeat(np.arange(len(y)), [len(o) for o in own])
+        example = np.repeat(np.arange(len(y), dtype=np.int32), [len(o) for o in own])
         some = (spot[at] >= 0) & (label == 1)
         term, example = spot[at][some], example[some]
         left = np.ones(len(y))
@@ -133,7 +136,10 @@ class Index:
             left[example[term == best]] *= 0.6
         self.vocabulary = np.sort(every[chosen])
         self.sieve = sieve_of(self.vocabulary)
-        self.y, self.rows, self.tf, self.own = y, rows, tf, own
+        self.y, self.rows = y, [(r[0],) for r in rows]
+        self.known = [self.match(o) for o in own]
+        self.tf = [np.frombuffer(r[3], np.int32)[a >= 0] for r, a in zip(rows, self.known, strict=True)]
+        self.known = [a[a >= 0] for a in self.known]
         self.weight_of = np.array([counts.get(0, 0) / max(1, (1 - y).sum()), counts.get(1, 0) / max(1, y.sum())])
 
     def match(self, hashes: np.ndarray) -> np.ndarray:
@@ -152,9 +158,8 @@ class Index:
             return
         self.idf = np.log((1 + n_docs) / (1 + frequency)) + 1
         dense = np.zeros((len(self.rows), len(self.vocabulary)))
-        for i, (o, t) in enumerate(zip(self.own, self.tf, strict=True)):
-            at = self.match(o)
-            dense[i, at[at >= 0]] = (1 + np.log(t[at >= 0])) * self.idf[at[at >= 0]]
+        for i, (at, t) in enumerate(zip(self.known, self.tf, strict=True)):
+            dense[i, at] = (1 + np.log(t)) * self.idf[at]
         norm = np.sqrt((dense**2).sum(1))
         bare = norm == 0
         w = self.weight_of[self.y]
@@ -176,7 +181,7 @@ class Index:
         if len(self.ids) > 1:
             share = np.array([self.vote(*self.nearest(np.flatnonzero(v), v[np.flatnonzero(v)], skip=i))[0] for i, v in enumerate(self.matrix)])
             self.xs, self.ys = monotone(share, label.astype(float), self.votes)
-        del self.rows, self.own, self.tf, self.matrix
+        del self.rows, self.known, self.tf, self.matrix
 
     def nearest(self, terms: np.ndarray, weights: np.ndarray, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
         """(examples, cosines) of the k nearest, by cosine and then id; exact."""

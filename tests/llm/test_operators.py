@@ -142,8 +142,8 @@ def test_toxicity(spark):
 
 
 def test_block_max_is_exact(spark):
-    rows = [(i, i % 2, np.unique(np.random.default_rng(i).integers(0, 40, 9)).tolist()) for i in range(300)]
-    rows = [(i, int(5 in t or y and i % 3 == 0), t, [1] * len(t)) for i, y, t in rows]
+    rows = [(i, i % 2, np.unique(np.random.default_rng(i).integers(0, 40, 9)).astype(np.uint64)) for i in range(300)]
+    rows = [(i, int(5 in t or y and i % 3 == 0), t.tobytes(), np.ones(len(t), np.int32).tobytes()) for i, y, t in rows]
     index = toxicity.Index(rows, {0: 900, 1: 300}, 512, 7)
     frequency = np.full(len(index.vocabulary), 10.0)
     index.finish(1000, frequency)
