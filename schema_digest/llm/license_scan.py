@@ -41,14 +41,13 @@ TEMPLATES = {
     "Proprietary": "All rights reserved.",
 }
 _WORD = re.compile(r"[a-z0-9]+(?:[.-][a-z0-9]+)*")
-#: A line without any of these words can't reach LEAST.
 _FILE = r"(?i)(^|/)(licen[cs]e|copying|notice|unlicense)[^/]*$"
 
 
 class Templates:
-    """An inverted index of the templates."""
+    """An inverted index of the templates, and a pattern that every line with a cosine of `least` or more matches."""
 
-    def __init__(self, templates: dict[str, str]):
+    def __init__(self, templates: dict[str, str], least: float = LEAST):
         self.names = sorted(templates)
         own = [_WORD.findall(templates[n].lower()) for n in self.names]
         every = sorted({w for o in own for w in o})
@@ -61,8 +60,18 @@ class Templates:
             norm = sum(x * x for x in weights.values()) ** 0.5
             for w, x in weights.items():
                 self.postings[w].append((i, float(x / norm)))
-        # words that are rare among templates: a line needs at least one of them to come near any
-        self.telling = re.compile("|".join(sorted({re.escape(w) for w in ("licens", "licenc", "rights reserved", "redistribution", "permission", "mozilla public", "copyright")})))
+        # a cosine is at most the norm of a template's weights in the words it shares with the line; so a line without
+        # any of some words, so chosen that the norm of the others is below `least`, can't reach it; long ones are rare
+        telling: set[str] = set()
+        for i in range(len(own)):
+            weights = sorted(((x, w) for w, p in self.postings.items() for j, x in p if j == i), key=lambda p: (-len(p[1]), p[1]))
+            rest = sum(x * x for x, _ in weights)
+            for x, w in weights:
+                if rest**0.5 < least - 1e-9:
+                    break
+                telling.add(w)
+                rest = max(0.0, rest - x * x)
+        self.telling = re.compile(rf"(?<![a-z0-9])(?:{'|'.join(map(re.escape, sorted(telling)))})(?![a-z0-9])" if telling else r"(?!)")
 
     def best(self, line: str) -> tuple[str | None, float]:
         words = _WORD.findall(line.lower())
@@ -78,7 +87,7 @@ class Templates:
 
 def own_licenses(files: DataFrame, keep: list[str] | None = None, templates: dict[str, str] | None = None, least: float = LEAST) -> DataFrame:
     """Each file's row, its own license (or null), the cosine and the line it was found in (from 0)."""
-    index = Templates(templates or TEMPLATES)
+    index = Templates(templates or TEMPLATES, least)
     frame = carried(files, keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

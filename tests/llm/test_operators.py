@@ -162,3 +162,16 @@ def test_licenses(spark):
     own = license_scan.own_licenses(files, ["key", "path"]).select("row.key", "row.path", "own_license", "similarity")
     got = {r["key"]: r["license"] for r in license_scan.inherited(own).collect()}
     assert got == {1: "MIT", 2: "MIT", 3: "Apache-2.0", 4: None, 5: None}
+
+
+def test_license_lines_equal_brute_force(spark):
+    """No line that reaches the cosine is passed over, whatever the templates are."""
+    custom = {"Zebra-1.0": "Zebras may graze here freely.", "Bare": "ok"}
+    lines = ["MIT.", "Creative Commons Attribution 4.0, CC BY 4.0", "zebras graze freely", "ok", "nothing of the kind", "", "released under the mit license"]
+    files = spark.createDataFrame(list(enumerate(lines)), "key long, text string")
+    for templates in (license_scan.TEMPLATES, custom):
+        index = license_scan.Templates(templates)
+        want = {i: name if cosine >= license_scan.LEAST else None for i, (name, cosine) in enumerate(map(index.best, lines))}
+        got = {r["row"]["key"]: r["own_license"] for r in license_scan.own_licenses(files, None, templates).collect()}
+        assert got == want
+    assert want[2] == "Zebra-1.0" and want[3] == "Bare"
