@@ -159,11 +159,13 @@ def across(rows: DataFrame, threshold: float, block: int = BLOCK) -> DataFrame:
     def run(t: pa.Table) -> pa.Table:
         ids, size, label = (t.column(c).to_numpy() for c in ("id", "size", "label"))
         bits = np.frombuffer(b"".join(t.column("bits").to_pylist()), np.uint8).reshape(len(ids), -1)
-        bands, here = np.array(t.column("bands").to_pylist(), np.int64), t.column("band")[0].as_py()
+        bands, here, same_block = np.array(t.column("bands").to_pylist(), np.int64), t.column("band")[0].as_py(), t.column("i")[0].as_py() == t.column("j")[0].as_py()
         one, two = np.flatnonzero(t.column("first").to_numpy()), np.flatnonzero(t.column("second").to_numpy())
         a, b = [], []
         for k in one:
             mate = two[(label[two] != label[k]) & (100 * np.minimum(size[two], size[k]) >= 100 * threshold * np.maximum(size[two], size[k]))]
+            if same_block:  # each member meets each other from both sides here
+                mate = mate[ids[mate] < ids[k]]
             if len(mate):
                 mate = mate[similarity(bits[mate], bits[k]) >= cut]
                 # a pair that shares several buckets is made in the first of them only
