@@ -6,7 +6,7 @@ best line, if the cosine reaches LEAST. Directories get the licence of their lic
 NOTICE, UNLICENSE, with any ending), and a file without a licence of its own inherits that of the nearest directory above it:
 its path is joined, ancestor by ancestor, to the directories, and the deepest match is taken.
 
-Plan: one pass over the texts; one shuffle of paths by directory (the licensed directories are the other side, so a
+Plan: one pass over the texts, whose narrow result is checkpointed; one shuffle of paths by directory (the licensed directories are the other side, so a
 directory that holds a third of all files is split like any skewed join), and one by file.
 
 Defined cases: a null or empty text has no licence of its own; a null path has no ancestors; of equally similar templates the first by name is
@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import batch, carried, with_row
+from .frames import batch, carried, checkpointed, with_row
 from .kernels import slices
 
 LEAST = 0.6
@@ -120,6 +120,7 @@ def parent(path):
 
 def inherited(files: DataFrame) -> DataFrame:
     """Adds, to rows with `key` (unique), `path` and `own_license`, inherited_from and license: own, else that of the nearest licensed directory above."""
+    files = checkpointed(files)  # read three times below, while the pass over the texts is to run once
     giver = files.where(F.col("own_license").isNotNull() & F.col("path").rlike(_FILE))
     directories = giver.groupBy(parent(F.col("path")).alias("directory")).agg(F.min(F.struct((-F.col("similarity")).alias("s"), F.col("own_license").alias("license"))).getField("license").alias("directory_license"))
     # ancestors: every prefix that ends before a slash, and the root
