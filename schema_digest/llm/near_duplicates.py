@@ -11,7 +11,7 @@
    of blocks in a task of its own, pairs of different components go through the same two tests. So no link between
    bucket mates is missed, although pairs within a component that is known already are never made.
 
-With 32 bands of 4 rows, a pair at similarity 0.85 shares no band with probability 6e-11.
+With 32 bands of 4 rows, a pair at similarity 0.85 shares no band with probability 6e-11, one at 0.8 with 5e-8.
 
 Defined cases: words are `[^\\x20\\x09-\\x0D]+` after lower-casing A-Z; a text of fewer words than a shingle is one
 shingle; a null or empty text has an empty set and links with nothing; rows that share a doc_id are one document;
@@ -32,6 +32,8 @@ from .frames import batch, checkpointed
 from .kernels import LOWER, SPACE_WORDS, buffers, mix, slices, stream, window_hashes, windows_of_rows, word_hashes, words
 
 WIDTH, NUMERATOR = 5, 85
+#: The pipeline's stage has no contract of its own and takes 0.8; NUMERATOR is that of the query.
+STAGE_NUMERATOR = 80
 BANDS, ROWS, MINIMA, BITS, SIGMAS, BLOCK = 32, 4, 512, 2, 5.0, 1024
 _TURN, _TIMES = stream(11, MINIMA), stream(12, MINIMA) | np.uint64(1)
 _FOLD = stream(13, ROWS) | np.uint64(1)
@@ -227,5 +229,5 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 def remove_near_duplicates(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents that are the smallest of their component; of rows that share such an id all stay."""
-    gone = classes(docs).where("NOT kept").select(F.col("doc_id").alias("gone_id")).distinct()
+    gone = classes(docs, STAGE_NUMERATOR).where("NOT kept").select(F.col("doc_id").alias("gone_id")).distinct()
     return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")

@@ -37,6 +37,18 @@ def test_near_duplicates(spark, docs):
     assert near_duplicates.classes(empty(spark)).count() == 0
 
 
+def test_near_duplicate_stage_takes_pairs_from_four_fifths_on(spark):
+    def versions(tag, shared):
+        common = [f"{tag}{i}" for i in range(shared)]
+        return [" ".join(common + [f"{tag}{side}{i}" for i in range(110 - shared)]) for side in "xy"]
+
+    # 96 of 116 shingles shared (0.828), and 94 of 118 (0.797)
+    rows = list(enumerate(versions("a", 100) + versions("b", 98)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r["doc_id"] for r in near_duplicates.remove_near_duplicates(spark, df, "").collect()) == [0, 2, 3]
+    assert near_duplicates.classes(df).where("kept").count() == 4
+
+
 def test_repeated_passages(spark, docs):
     words = [(i, SPACE.findall(t or "")) for i, t in TEXTS]
     least = {}
