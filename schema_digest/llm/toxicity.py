@@ -1,18 +1,24 @@
 """Toxicity scores from the nearest labelled examples by exact TF-IDF cosine.
 
 A bounded sample of labelled rows (at most PER_CLASS of each class, those with the smallest hashes of their ids) gives
-the examples. The terms are the TERMS words and word beginnings most associated with the label in the sample; their document frequencies
-are counted over all documents. The examples lie in an inverted index whose postings are cut into blocks with the
-largest weight of each term in each block. A query adds up these maxima to bound a block's cosine, evaluates the blocks
-in falling order of the bound and stops once the k-th best cosine exceeds the next bound, so its neighbours are exact.
+the examples. Their terms are all of their words and word beginnings; none is left out, neither of the examples nor of
+the documents. A term weighs (1 + log tf) * idf * (1 + g), where idf is that of the whole corpus and g the
+log-likelihood that the sample's labels gain by a split on the term, 0 for terms of no example. Norms are over all terms
+of a text. The examples lie in an inverted index: postings for most terms, rows over all examples for the TERMS most
+frequent ones, in blocks with the largest weight of each such term in each block. A query adds up its postings and
+these maxima to bound the cosines in a block, evaluates the blocks in falling order of the bound and stops once the k-th
+best cosine exceeds the next bound, so its neighbours are exact.
 The neighbours vote with weights that fall with distance and undo the sampling of the classes; a monotone map fitted
 on the examples, each judged without itself, makes a probability of the share of the vote.
 
+Terms that no example has enter only a document's norm. Their document frequencies are counted in OTHERS buckets of
+their hashes, so where several share a bucket theirs is too high; it scales all cosines of a document alike.
+
 Plan: sample ids (top-k), one semi join with the broadcast ids (at most 2 * PER_CLASS of them), one pass for document
 frequencies, and one pass for the scores; the index (bounded by the sample) goes out with the tasks.
 
-Defined cases: null and empty texts, and texts without any of the terms, get the share of the label among such
-examples; labels that are null don't count; of several labels for a doc_id the highest counts; without any label of
+Defined cases: null and empty texts, and texts without a term of any example, get the share of the label among
+examples without terms, or among all; labels that are null don't count; of several labels for a doc_id the highest counts; without any label of
 one of the classes, every score is the share of the label among those given, or 0.
 """
 
@@ -29,8 +35,9 @@ from .frames import batch, carried, with_row
 from .kernels import ALNUM_WORDS, BYTE_VALUES, INVERSE, LOWER, STEP, buffers, mix, powers, slices, words
 
 PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 2000, 512, 15, 64
-#: Least log-likelihood gain of a term, and the sizes in bytes of word beginnings.
-GAIN = 6
+#: Blocks that a query evaluates before it compares bounds, and buckets for the terms of no example.
+AHEAD, OTHERS = 4, 1 << 17
+#: The sizes in bytes of word beginnings.
 STEMS = (4, 5, 6, 7, 8)
 #: Documents of this score or more are called toxic.
 CUT = 0.7
@@ -58,6 +65,16 @@ def terms_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray, int]:
     return np.concatenate(rows), np.concatenate(hashes), len(first) - 1
 
 
+def of_rows(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct hashes of each row's terms, their counts, first of each row and their number at the end)."""
+    row, hashes, n = terms_of(column)
+    hashes = hashes[np.argsort(row, kind="stable")]
+    edges = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))])
+    own = [np.unique(hashes[edges[i] : edges[i + 1]], return_counts=True) for i in range(n)]
+    first = np.concatenate([[0], np.cumsum([len(t) for t, _ in own])]).astype(np.int64)
+    return np.concatenate([t for t, _ in own] or [hashes]), np.concatenate([c for _, c in own] or [row]), first
+
+
 def examples(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list, dict[int, int]]:
     """([(doc_id, text, label)] of the sample, number of labelled rows by label) from rows that aren't held out."""
     known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
@@ -78,127 +95,139 @@ def examples(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list,
 def _reduce(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     schema = pa.schema([("example_id", pa.int64()), ("example_label", pa.int32()), ("terms", pa.binary()), ("tf", pa.binary())])
     for b in slices(batches):
-        row, hashes, n = terms_of(b.column(2))
-        own = [np.unique(hashes[row == i], return_counts=True) for i in range(n)]
-        yield batch(schema, b.column(0), b.column(1), [t.tobytes() for t, _ in own], [c.astype(np.int32).tobytes() for _, c in own])
+        hashes, count, first = of_rows(b.column(2))
+        own = list(zip(first[:-1], first[1:], strict=True))
+        yield batch(schema, b.column(0), b.column(1), [hashes[i:j].tobytes() for i, j in own], [count[i:j].astype(np.int32).tobytes() for i, j in own])
+
+
+class Vocabulary:
+    """Distinct hashes, found by their low bits."""
+
+    LOW = np.uint64((1 << 20) - 1)
+
+    def __init__(self, hashes: np.ndarray):
+        low = hashes & self.LOW
+        order = np.lexsort((hashes, low))
+        self.hashes = hashes[order]
+        self.first = np.searchsorted(low[order], np.arange(int(self.LOW) + 2, dtype=np.uint64)).astype(np.int32)
+
+    def __len__(self) -> int:
+        return len(self.hashes)
+
+    def match(self, hashes: np.ndarray) -> np.ndarray:
+        """The index of each hash, or -1."""
+        low = (hashes & self.LOW).astype(np.int64)
+        out, at, end = np.full(len(hashes), -1), self.first[low], self.first[low + 1]
+        open_ = np.flatnonzero(at < end)
+        while len(open_):
+            same = self.hashes[at[open_]] == hashes[open_]
+            out[open_[same]] = at[open_[same]]
+            at[open_] += 1
+            open_ = open_[~same]
+            open_ = open_[at[open_] < end[open_]]
+        return out
 
 
-def sieve_of(vocabulary: np.ndarray) -> np.ndarray:
-    """Which of 2**20 low bits of a hash can be in the vocabulary."""
-    out = np.zeros(1 << 20, bool)
-    out[vocabulary & np.uint64(0xFFFFF)] = True
-    return out
+def bucket_of(hashes: np.ndarray) -> np.ndarray:
+    return (hashes >> np.uint64(40)).astype(np.int64) % OTHERS
 
 
 class Index:
-    """Examples over the chosen terms, in blocks."""
+    """Examples over all their terms, in blocks."""
 
     def __init__(self, rows: list, counts: dict[int, int], terms: int, k: int):
-        self.k = k
+        self.k, self.most = k, terms
         y = np.array([r[1] for r in rows], np.int64)
         self.rate = counts.get(1, 0) / max(1, sum(counts.values()))
-        self.vocabulary, self.ids = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        self.vocabulary, self.ids = Vocabulary(np.zeros(0, np.uint64)), np.zeros(0, np.int64)
         self.trivial = not len(rows) or y.min() == y.max()
         if self.trivial:
             return
-        # the terms stay packed but for one flat array, as they are the largest thing that the driver holds
         own = [np.frombuffer(r[2], np.uint64) for r in rows]
         flat = np.concatenate(own)
-        every = np.unique(flat)
-        at = np.searchsorted(every, flat).astype(np.int32)
+        self.vocabulary = Vocabulary(np.unique(flat))
+        self.term = self.vocabulary.match(flat).astype(np.int32)
         del flat
-        label = np.repeat(y.astype(np.int8), [len(o) for o in own])
-        n1, n0 = max(1, y.sum()), max(1, (1 - y).sum())
-        in1, in0 = np.bincount(at, label == 1, len(every)), np.bincount(at, label == 0, len(every))
+        self.example = np.repeat(np.arange(len(y), dtype=np.int32), [len(o) for o in own])
+        self.tf = np.concatenate([np.frombuffer(r[3], np.int32) for r in rows])
+        n1, n0 = y.sum(), (1 - y).sum()
+        in1, in0 = (np.bincount(self.term[y[self.example] == c], minlength=len(self.vocabulary)) for c in (1, 0))
         h = lambda q: -(q * np.log(np.clip(q, 1e-12, 1)) + (1 - q) * np.log(np.clip(1 - q, 1e-12, 1)))
+        self.gain = np.maximum(0.0, (n1 + n0) * h((in1 + in0) / (n1 + n0)) - n1 * h(in1 / n1) - n0 * h(in0 / n0))
+        self.y, self.ids = y, np.array([r[0] for r in rows], np.int64)
+        self.weight_of = np.array([counts.get(0, 0) / max(1, n0), counts.get(1, 0) / max(1, n1)])
 
-        def gain(hit: np.ndarray, miss: np.ndarray) -> np.ndarray:
-            """Log-likelihood gained by splitting on a term of the labelled class; 0 if it isn't one."""
-            raw = (n1 + n0) * h((hit + miss) / (n1 + n0)) - n1 * h(hit / n1) - n0 * h(miss / n0)
-            return np.where((hit + 0.5) / (n1 + 1) > 4 * (miss + 0.5) / (n0 + 1), raw, 0.0)
-
-        # one term after another: examples that have a chosen term count less, so that words which only come along
-        # in copies of the same text are not taken too
-        usable = np.flatnonzero((in1 >= 3) & (gain(in1, in0) > GAIN))
-        spot = np.full(len(every), -1)
-        spot[usable] = np.arange(len(usable))
-        example = np.repeat(np.arange(len(y), dtype=np.int32), [len(o) for o in own])
-        some = (spot[at] >= 0) & (label == 1)
-        term, example = spot[at][some], example[some]
-        left = np.ones(len(y))
-        chosen: list[int] = []
-        while len(chosen) < min(terms, len(usable)):
-            now = gain(np.bincount(term, left[example], len(usable)), in0[usable])
-            best = int(now.argmax())
-            if now[best] <= GAIN:
-                break
-            chosen.append(usable[best])
-            left[example[term == best]] *= 0.6
-        self.vocabulary = np.sort(every[chosen])
-        self.sieve = sieve_of(self.vocabulary)
-        self.y, self.rows = y, [(r[0],) for r in rows]
-        self.known = [self.match(o) for o in own]
-        self.tf = [np.frombuffer(r[3], np.int32)[a >= 0] for r, a in zip(rows, self.known, strict=True)]
-        self.known = [a[a >= 0] for a in self.known]
-        self.weight_of = np.array([counts.get(0, 0) / max(1, (1 - y).sum()), counts.get(1, 0) / max(1, y.sum())])
-
-    def match(self, hashes: np.ndarray) -> np.ndarray:
-        """The index of each hash in the vocabulary, or -1."""
-        if not len(self.vocabulary):
-            return np.full(len(hashes), -1)
-        out = np.full(len(hashes), -1)
-        some = np.flatnonzero(self.sieve[hashes & np.uint64(0xFFFFF)])
-        at = np.minimum(np.searchsorted(self.vocabulary, hashes[some]), len(self.vocabulary) - 1)
-        out[some] = np.where(self.vocabulary[at] == hashes[some], at, -1)
-        return out
-
-    def finish(self, n_docs: int, frequency: np.ndarray) -> None:
+    def finish(self, n_docs: int, frequency: np.ndarray, others: np.ndarray | None = None) -> None:
         """Weights from the document frequencies of the whole corpus, then blocks and calibration."""
         if self.trivial:
             return
-        self.idf = np.log((1 + n_docs) / (1 + frequency)) + 1
-        dense = np.zeros((len(self.rows), len(self.vocabulary)))
-        for i, (at, t) in enumerate(zip(self.known, self.tf, strict=True)):
-            dense[i, at] = (1 + np.log(t)) * self.idf[at]
-        norm = np.sqrt((dense**2).sum(1))
-        bare = norm == 0
-        w = self.weight_of[self.y]
+        idf = lambda f: np.log((1 + n_docs) / (1 + f)) + 1
+        self.idf, self.idf_others = idf(frequency) * (1 + self.gain), idf(np.zeros(OTHERS) if others is None else others)
+        n, size = len(self.ids), len(self.vocabulary)
+        weight = (1 + np.log(self.tf)) * self.idf[self.term]
+        norm = np.sqrt(np.bincount(self.example, weight**2, n))
+        weight /= norm[self.example]
+        w, bare = self.weight_of[self.y], norm == 0
         self.without = float((w * self.y)[bare].sum() / w[bare].sum()) if bare.any() else self.rate
-        inside = np.flatnonzero(~bare)
-        dense = dense[inside] / norm[inside][:, None]
         # like examples side by side, so that the maxima of blocks are sharp
-        order = np.lexsort((np.array([self.rows[i][0] for i in inside]), dense.argmax(1)))
-        self.matrix, self.ids, label = dense[order], np.array([self.rows[i][0] for i in inside], np.int64)[order], self.y[inside][order]
-        self.votes, self.label = self.weight_of[label], label
-        # the inverted index: of each term the examples with it and their weights; and each block's largest weight
-        term, example = np.nonzero(self.matrix.T)
-        self.postings = np.split(np.stack([example, self.matrix[example, term]]), np.searchsorted(term, np.arange(1, len(self.vocabulary))), axis=1) if len(self.vocabulary) else []
-        n_blocks = -(-len(self.ids) // BLOCK)
-        self.maxima = np.zeros((len(self.vocabulary), max(1, n_blocks)))
-        np.maximum.at(self.maxima, (term, example // BLOCK), self.matrix[example, term])
-        self.edges = [np.searchsorted(p[0], np.arange(0, (n_blocks + 1) * BLOCK, BLOCK)) for p in self.postings]
+        lead = np.full(n, -1)
+        last = np.lexsort((weight, self.example))
+        lead[self.example[last]] = self.term[last]  # of the entries of an example the heaviest comes last
+        order = np.lexsort((self.ids, lead))
+        place = np.empty(n, np.int32)
+        place[order] = np.arange(n)
+        self.ids, self.label = self.ids[order], self.y[order]
+        self.votes = self.weight_of[self.label]
+        by_term = np.lexsort((place[self.example], self.term))
+        self.place, self.weight = place[self.example][by_term], weight[by_term]
+        term = self.term[by_term]
+        del self.example, self.tf, self.term, self.gain, weight, last
+        self.first = np.searchsorted(term, np.arange(size + 1))
+        # the most frequent terms as rows over all examples, cut into blocks, with each block's largest weight
+        self.blocks = -(-n // BLOCK)
+        common = np.argsort(-np.diff(self.first), kind="stable")[: self.most]
+        self.slot = np.full(size, -1, np.int32)
+        self.slot[common] = np.arange(len(common))
+        inside = self.slot[term] >= 0
+        dense = np.zeros((len(common), self.blocks * BLOCK))
+        dense[self.slot[term[inside]], self.place[inside]] = self.weight[inside]
+        dense = dense.reshape(len(common), self.blocks, BLOCK)
+        self.maxima, self.dense = dense.max(2), np.ascontiguousarray(dense.transpose(1, 0, 2))
         self.xs, self.ys = np.array([0.0, 1.0]), np.array([0.0, 1.0])
-        if len(self.ids) > 1:
-            share = np.array([self.vote(*self.nearest(np.flatnonzero(v), v[np.flatnonzero(v)], skip=i))[0] for i, v in enumerate(self.matrix)])
-            self.xs, self.ys = monotone(share, label.astype(float), self.votes)
-        del self.rows, self.known, self.tf, self.matrix
+        if n > 1:
+            by_example = np.argsort(self.place, kind="stable")
+            edges = np.searchsorted(self.place[by_example], np.arange(n + 1))
+            parts = [by_example[edges[i] : edges[i + 1]] for i in range(n)]
+            share = np.array([self.vote(*self.nearest(term[p], self.weight[p], skip=i))[0] for i, p in enumerate(parts)])
+            self.xs, self.ys = monotone(share, self.label.astype(float), self.votes)
+
+    @property
+    def postings(self) -> list[np.ndarray]:
+        """Of each term the examples (places) with it and their weights."""
+        return [np.stack([self.place[a:b], self.weight[a:b]]) for a, b in zip(self.first[:-1], self.first[1:], strict=True)]
 
     def nearest(self, terms: np.ndarray, weights: np.ndarray, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
         """(examples, cosines) of the k nearest, by cosine and then id; exact."""
-        bound = weights @ self.maxima[terms]
+        slot = self.slot[terms]
+        rare = slot < 0
+        begin, n = self.first[terms[rare]], self.first[terms[rare] + 1] - self.first[terms[rare]]
+        at = np.repeat(begin - np.cumsum(n) + n, n) + np.arange(n.sum())
+        score = np.bincount(self.place[at], self.weight[at] * np.repeat(weights[rare], n), self.blocks * BLOCK).reshape(-1, BLOCK)
+        row = np.zeros(len(self.maxima))
+        row[slot[~rare]] = weights[~rare]
+        bound = score.max(1) + row @ self.maxima
         order = np.argsort(-bound, kind="stable")
         best, cosine = np.zeros(0, np.int64), np.zeros(0)
-        for b in order:
-            if bound[b] <= 0 or (len(best) == self.k and bound[b] < cosine[-1] - 1e-12):
+        for chunk in (order[:AHEAD], *np.split(order[AHEAD:], range(2 * AHEAD, len(order), 2 * AHEAD))):
+            chunk = chunk[bound[chunk] > 0]
+            if len(best) == self.k:
+                chunk = chunk[bound[chunk] >= cosine[-1] - 1e-12]
+            if not len(chunk):
                 break
-            score = np.zeros(BLOCK)
-            for t, w in zip(terms, weights, strict=True):
-                lo, hi = self.edges[t][b], self.edges[t][b + 1]
-                score[self.postings[t][0, lo:hi].astype(np.int64) - b * BLOCK] += w * self.postings[t][1, lo:hi]
-            hit = np.flatnonzero(score)
-            at = hit + b * BLOCK
-            keep = at != skip
-            best, cosine = np.concatenate([best, at[keep]]), np.concatenate([cosine, score[hit[keep]]])
+            found = (score[chunk] + np.array([row @ self.dense[b] for b in chunk])).ravel()
+            places = (chunk[:, None] * BLOCK + np.arange(BLOCK)).ravel()
+            keep = np.flatnonzero((found > (cosine[-1] - 1e-12 if len(best) == self.k else 0)) & (places != skip))
+            best, cosine = np.concatenate([best, places[keep]]), np.concatenate([cosine, found[keep]])
             top = np.lexsort((self.ids[best], -np.round(cosine, 12)))[: self.k]
             best, cosine = best[top], cosine[top]
         return best, cosine
@@ -208,14 +237,14 @@ class Index:
         total = w.sum()
         return (float((w * self.label[best]).sum() / total) if total else self.without), self.ids[best].tolist(), cosine.tolist()
 
-    def score(self, terms: np.ndarray, counts: np.ndarray) -> tuple[float, list, list]:
-        """(probability, ids of the nearest examples, their cosines)."""
+    def score(self, terms: np.ndarray, counts: np.ndarray, other: np.ndarray | None = None) -> tuple[float, list, list]:
+        """(probability, ids of the nearest examples, their cosines); other: the weights of the terms of no example."""
         if self.trivial:
             return self.rate, [], []
         if not len(terms):
             return self.without, [], []
         w = (1 + np.log(counts)) * self.idf[terms]
-        share, ids, cosine = self.vote(*self.nearest(terms, w / np.sqrt((w**2).sum())))
+        share, ids, cosine = self.vote(*self.nearest(terms, w / np.sqrt((w**2).sum() + (0.0 if other is None else (other**2).sum()))))
         return float(np.interp(share, self.xs, self.ys)), ids, cosine
 
 
@@ -241,63 +270,44 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, terms: i
     rows, counts = examples(docs, labels, per_class)
     index = Index(rows, counts, terms, k)
 
+    vocabulary = index.vocabulary
+
     def frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        n, df = 0, np.zeros(len(index.vocabulary), np.int64)
+        n, df = 0, np.zeros(len(vocabulary) + OTHERS, np.int64)
         for b in slices(batches):
-            row, hashes, m = terms_of(b.column(0))
-            at = index.match(hashes)
-            hit = at >= 0
-            seen = np.unique(row[hit] * max(1, len(df)) + at[hit])
-            df += np.bincount(seen % max(1, len(df)), minlength=len(df))[: len(df)] if len(df) else 0
-            n += m
-        yield batch(pa.schema([("term", pa.int32()), ("n", pa.int64())]), [-1, *range(len(df))], [n, *df.tolist()])
-
-    df, n = np.zeros(len(index.vocabulary)), 0
-    if len(index.vocabulary):
-        light = _Light(index.vocabulary)
-        index, whole = light, index
-        for r in docs.select(F.coalesce(F.col("text"), F.lit("")).alias("text")).mapInArrow(frequencies, "term int, n long").groupBy("term").agg(F.sum("n")).collect():
-            if r[0] < 0:
-                n = r[1]
-            else:
-                df[r[0]] = r[1]
-        index = whole
-    index.finish(n, df)
+            hashes, _, first = of_rows(b.column(0))
+            at = vocabulary.match(hashes)
+            df[: len(vocabulary)] += np.bincount(at[at >= 0], minlength=len(vocabulary))
+            other = at < 0
+            row = np.repeat(np.arange(len(first) - 1), np.diff(first))[other]
+            df[len(vocabulary) :] += np.bincount(np.unique(row * OTHERS + bucket_of(hashes[other])) % OTHERS, minlength=OTHERS)
+            n += len(first) - 1
+        some = np.flatnonzero(df)
+        yield batch(pa.schema([("term", pa.int32()), ("n", pa.int64())]), np.concatenate([[-1], some]), np.concatenate([[n], df[some]]))
+
+    if not index.trivial:
+        counted = docs.select(F.coalesce(F.col("text"), F.lit("")).alias("text")).mapInArrow(frequencies, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()
+        term, count = counted.column("term").to_numpy(), counted.column("n").to_numpy()
+        df = np.zeros(len(vocabulary) + OTHERS)
+        df[term[term >= 0]] = count[term >= 0]
+        index.finish(int(count[term < 0].sum()), df[: len(vocabulary)], df[len(vocabulary) :])
     return index
 
 
-class _Light:
-    """The vocabulary alone, for the pass that counts."""
-
-    def __init__(self, vocabulary: np.ndarray):
-        self.vocabulary, self.sieve = vocabulary, sieve_of(vocabulary)
-
-    match = Index.match
-
-
 def score(docs: DataFrame, index: Index, keep: list[str] | None = None) -> DataFrame:
     """Each document's row, its score, and as evidence the nearest examples (doc_id) with their cosines."""
     frame = carried(docs, keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("row", pa.null()), ("score", pa.float64()), ("examples", pa.list_(pa.int64())), ("cosines", pa.list_(pa.float64()))])
-        known: dict[bytes, tuple] = {}
         for b in slices(batches):
-            row, hashes, n = terms_of(b.column(1))
-            at = index.match(hashes)
-            row, at = row[at >= 0], at[at >= 0]
-            order = np.argsort(row, kind="stable")
-            row, at = row[order], at[order]
-            edges = np.searchsorted(row, np.arange(n + 1))
+            hashes, count, first = of_rows(b.column(1))
+            at = index.vocabulary.match(hashes)
             out = []
-            for i in range(n):
-                terms, counts = np.unique(at[edges[i] : edges[i + 1]], return_counts=True)
-                key = terms.tobytes() + b"|" + counts.tobytes()
-                if key not in known:
-                    if len(known) > 100_000:
-                        known.clear()
-                    known[key] = index.score(terms, counts)
-                out.append(known[key])
+            for i, j in zip(first[:-1], first[1:], strict=True):
+                own = at[i:j] >= 0
+                other = None if index.trivial else (1 + np.log(count[i:j][~own])) * index.idf_others[bucket_of(hashes[i:j][~own])]
+                out.append(index.score(at[i:j][own], count[i:j][own], other))
             yield batch(schema, b.column(0), *[[o[j] for o in out] for j in range(3)])
 
     return frame.mapInArrow(run, with_row(frame, "score double", "examples array<long>", "cosines array<double>"))

@@ -169,6 +169,39 @@ def test_block_max_is_exact(spark):
         assert np.allclose(np.sort(whole)[::-1][: len(cosine)], cosine)
 
 
+def test_toxicity_is_a_cosine_over_all_terms(spark):
+    """Cosines against brute force; every term counts, of whatever class, and no example leaves the index."""
+    rng = np.random.default_rng(8)
+    rows = [(i, " ".join([*(f"k{j}" for j in rng.integers(0, 60, 12)), *["scum"] * (i % 3 == 0), f"own{i}"])) for i in range(150)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    index = toxicity.fit(docs, spark.createDataFrame([(i, int(i % 3 == 0)) for i, _ in rows], "doc_id long, toxic int"), terms=20, k=4)
+    held = {r["row"]["doc_id"] for r in toxicity.score(docs, index, ["doc_id"]).where(toxicity.held_out("row.doc_id")).collect()}
+    assert held and set(index.ids.tolist()) == {i for i, _ in rows} - held
+
+    def terms(t):
+        return Counter(x for w in t.split() for x in [w, *((w[:n], n) for n in toxicity.STEMS if len(w) > n)])
+
+    own = {i: terms(t) for i, t in rows}
+    df = Counter(x for c in own.values() for x in c)
+    y = {i: i % 3 == 0 for i in own}
+    train = [i for i in own if i not in held]
+    h = lambda a, n: -n * sum(q * np.log(q) for q in (a / n, 1 - a / n) if q > 0)
+    n1 = sum(y[i] for i in train)
+
+    def weight(x):
+        a, b = (sum(x in own[i] for i in train if y[i] == c) for c in (True, False))
+        gain = h(a + b, len(train)) - h(a, n1) - h(b, len(train) - n1) if a + b else 0.0
+        return (np.log((1 + len(rows)) / (1 + df[x])) + 1) * (1 + gain)
+
+    weights = {x: weight(x) for x in df}
+    vector = {i: {x: (1 + np.log(n)) * weights[x] for x, n in c.items()} for i, c in own.items()}
+    norm = {i: sum(v * v for v in c.values()) ** 0.5 for i, c in vector.items()}
+    for r in toxicity.score(docs, index, ["doc_id"]).where(toxicity.held_out("row.doc_id")).collect():
+        i = r["row"]["doc_id"]
+        want = sorted((sum(v * vector[j].get(x, 0) for x, v in vector[i].items()) / norm[i] / norm[j] for j in train), reverse=True)[:4]
+        assert np.allclose(r["cosines"], want, rtol=1e-4)
+
+
 def test_licenses(spark):
     files = spark.createDataFrame([(1, "a/LICENSE", "Released under the MIT License."), (2, "a/b/x.py", "code"), (3, "a/y.py", "Licensed under the Apache License, Version 2.0.\nx"), (4, "z.py", None), (5, None, "")], "key long, path string, text string")
     own = license_scan.own_licenses(files, ["key", "path"]).select("row.key", "row.path", "own_license", "similarity")
