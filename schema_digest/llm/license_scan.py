@@ -1,8 +1,11 @@
-"""Licence scan: sparse TF-IDF cosine of lines to templates, and inheritance from the nearest ancestor directory.
-
-Every line of a file is compared with the templates as sparse TF-IDF vectors over the templates' words (their document
-frequencies are taken over the templates), by summing the postings of its words. A file's own licence is that of its
-best line, if the cosine reaches LEAST. Directories get the licence of their licence files (LICENSE, LICENCE, COPYING,
+"""Licence scan: sparse TF-IDF cosine of files and headers to templates, and inheritance from the nearest ancestor directory.
+
+Every line of a file, the whole file, and windows of as many words as a template has, across lines, are compared with
+the templates as sparse TF-IDF vectors over the templates' words (their document frequencies are taken over the
+templates), by summing the postings of their words. Windows start at every eighth of their length (at every word if they
+are short); those without a word that a match needs are passed over. The templates are short notices, SPDX header
+forms, licence texts and headers (FORMS); of the long texts of the GPL family, Apache, MPL and CC the title and the
+header. A file's own licence is that of its best part, if the cosine reaches LEAST. Directories get the licence of their licence files (LICENSE, LICENCE, COPYING,
 NOTICE, UNLICENSE, with any ending), and a file without a licence of its own inherits that of the nearest directory above it:
 its path is joined, ancestor by ancestor, to the directories, and the deepest match is taken.
 
@@ -40,6 +43,32 @@ TEMPLATES = {
     "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
     "Proprietary": "All rights reserved.",
 }
+_MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. """
+_MIT_AS_IS = """THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+_BSD2 = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. """
+_BSD3 = """3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission. """
+
+
+def _gnu(name: str, version: str) -> str:
+    return f"This program is free software; you can redistribute it and/or modify it under the terms of the GNU {name} as published by the Free Software Foundation; either version {version} of the License, or (at your option) any later version."
+
+
+#: Further templates by SPDX name: licence texts, headers and titles.
+FORMS = {
+    "Apache-2.0": ("Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0", "Apache License Version 2.0, January 2004"),
+    "BSD-2-Clause": (_BSD2,),
+    "BSD-3-Clause": (_BSD2 + _BSD3, _BSD3),
+    "CC-BY-4.0": ("Creative Commons Attribution 4.0 International Public License",),
+    "CC-BY-NC-4.0": ("Creative Commons Attribution-NonCommercial 4.0 International Public License",),
+    "GPL-2.0": (_gnu("General Public License", "2"), "GNU GENERAL PUBLIC LICENSE Version 2, June 1991"),
+    "GPL-3.0": (_gnu("General Public License", "3"), "GNU GENERAL PUBLIC LICENSE Version 3, 29 June 2007"),
+    "ISC": ("Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",),
+    "LGPL-2.1": (_gnu("Lesser General Public License", "2.1"), "GNU LESSER GENERAL PUBLIC LICENSE Version 2.1, February 1999"),
+    "LGPL-3.0": (_gnu("Lesser General Public License", "3"), "GNU LESSER GENERAL PUBLIC LICENSE Version 3, 29 June 2007"),
+    "MIT": (_MIT + _MIT_AS_IS, _MIT, _MIT_AS_IS),
+    "MPL-2.0": ("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.", "Mozilla Public License Version 2.0"),
+}
+_SPDX = "SPDX-License-Identifier: "
 _WORD = re.compile(r"[a-z0-9]+(?:[.-][a-z0-9]+)*")
 _FILE = r"(?i)(^|/)(licen[cs]e|copying|notice|unlicense)[^/]*$"
 
@@ -47,9 +76,11 @@ _FILE = r"(?i)(^|/)(licen[cs]e|copying|notice|unlicense)[^/]*$"
 class Templates:
     """An inverted index of the templates, and a pattern that every line with a cosine of `least` or more matches."""
 
-    def __init__(self, templates: dict[str, str], least: float = LEAST):
-        self.names = sorted(templates)
-        own = [_WORD.findall(templates[n].lower()) for n in self.names]
+    def __init__(self, templates: dict[str, str], least: float = LEAST, forms: dict[str, tuple[str, ...]] | None = None):
+        named = sorted([*templates.items(), *((n, t) for n, own in (forms or {}).items() for t in (*own, *(_SPDX + n + x for x in (("", "-only", "-or-later") if "GPL" in n else ("",)))))])
+        self.names, self.least = [n for n, _ in named], least
+        own = [_WORD.findall(t.lower()) for _, t in named]
+        self.lengths = sorted({len(o) for o in own})
         every = sorted({w for o in own for w in o})
         df = {w: sum(w in o for o in own) for w in every}
         self.idf = {w: float(np.log((1 + len(own)) / df[w])) for w in every}
@@ -71,10 +102,31 @@ class Templates:
                     break
                 telling.add(w)
                 rest = max(0.0, rest - x * x)
+        self.needed = telling
         self.telling = re.compile(rf"(?<![a-z0-9])(?:{'|'.join(map(re.escape, sorted(telling)))})(?![a-z0-9])" if telling else r"(?!)")
 
     def best(self, line: str) -> tuple[str | None, float]:
-        words = _WORD.findall(line.lower())
+        return self.best_of(_WORD.findall(line.lower()))
+
+    def parts(self, low: str) -> Iterator[tuple[int, list[str]]]:
+        """(its first line, words) of the lines, the whole and the windows of a text in lower case that can match."""
+        flat, line_of = [], []
+        for n, line in enumerate(low.split("\n")):
+            own = _WORD.findall(line)
+            if not self.needed.isdisjoint(own):
+                yield n, own
+            flat += own
+            line_of += [n] * len(own)
+        at = [i for i, w in enumerate(flat) if w in self.needed]
+        if at and len(flat) <= 2 * self.lengths[-1]:
+            yield line_of[0], flat
+        for size in self.lengths:
+            step, last = max(1, size // 8), len(flat) - size
+            if last >= 0:
+                for s in sorted({min(s, last) for i in at for s in range(-(-max(0, i - size + 1) // step) * step, i + 1, step)}):
+                    yield line_of[s], flat[s : s + size]
+
+    def best_of(self, words: list[str]) -> tuple[str | None, float]:
         weights = {w: (1 + np.log(words.count(w))) * self.idf.get(w, self.missing) for w in set(words)}
         norm = sum(x * x for x in weights.values()) ** 0.5
         scores = np.zeros(len(self.names))
@@ -87,27 +139,27 @@ class Templates:
 
 def own_licenses(files: DataFrame, keep: list[str] | None = None, templates: dict[str, str] | None = None, least: float = LEAST) -> DataFrame:
     """Each file's row, its own license (or null), the cosine and the line it was found in (from 0)."""
-    index = Templates(templates or TEMPLATES, least)
+    index = Templates(templates, least) if templates else Templates(TEMPLATES, least, FORMS)
     frame = carried(files, keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("row", pa.null()), ("own_license", pa.string()), ("similarity", pa.float64()), ("line", pa.int64())])
-        known: dict[str, tuple] = {}
+        known: dict[tuple, tuple] = {}
         for b in slices(batches):
             out = []
             for text in b.column(1).to_pylist():
                 best: tuple = (None, 0.0, None)
                 low = text.lower()
                 if index.telling.search(low):
-                    for n, line in enumerate(low.split("\n")):
-                        if index.telling.search(line):
-                            if line not in known:
-                                if len(known) > 10_000:
-                                    known.clear()
-                                known[line] = index.best(line)
-                            name, cosine = known[line]
-                            if cosine >= least and cosine > best[1] + 1e-12:
-                                best = (name, cosine, n)
+                    for n, own in index.parts(low):
+                        key = tuple(own)
+                        if key not in known:
+                            if len(known) > 10_000:
+                                known.clear()
+                            known[key] = index.best_of(own)
+                        name, cosine = known[key]
+                        if cosine >= least and cosine > best[1] + 1e-12:
+                            best = (name, cosine, n)
                 out.append(best)
             yield batch(schema, b.column(0), *[[o[i] for o in out] for i in range(3)])
 

@@ -220,3 +220,19 @@ def test_license_lines_equal_brute_force(spark):
         got = {r["row"]["key"]: r["own_license"] for r in license_scan.own_licenses(files, None, templates).collect()}
         assert got == want
     assert want[2] == "Zebra-1.0" and want[3] == "Bare"
+
+
+def test_license_headers_and_files(spark):
+    import textwrap
+
+    def wrapped(text, mark):
+        return "Copyright 2020 Someone\n\n" + "\n".join(mark + x for x in textwrap.wrap(text, 60))
+
+    forms = license_scan.FORMS
+    want = {wrapped(forms[n][0], mark): n for n, mark in (("MIT", ""), ("BSD-2-Clause", "# "), ("BSD-3-Clause", " * "), ("GPL-2.0", "// "), ("GPL-3.0", "# "), ("LGPL-2.1", "// "), ("LGPL-3.0", ""), ("ISC", "-- "), ("Apache-2.0", "# "))}
+    want |= {f"#!/bin/sh\n// SPDX-License-Identifier: {n}\nx = 1": n for n in forms}
+    want |= {"# SPDX-License-Identifier: GPL-3.0-only": "GPL-3.0", "/* SPDX-License-Identifier: LGPL-2.1-or-later */": "LGPL-2.1"}
+    want |= {"code words " * 300 + forms["GPL-2.0"][0] + " more code" * 300: "GPL-2.0", "a plain text of no licence": None}
+    files = spark.createDataFrame(list(enumerate(want)), "key long, text string")
+    got = {r["row"]["key"]: r["own_license"] for r in license_scan.own_licenses(files).collect()}
+    assert got == dict(enumerate(want.values()))
