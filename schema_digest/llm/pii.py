@@ -2,7 +2,7 @@
 
 The field is trained on a small labelled table (`labelled_table`, made by rule from a seed) by gradient ascent on the
 exact log-likelihood. Its features are word shapes of a token and its neighbours. It reads the tokens around every
-digit or @ of a text (REACH characters to either side, whole tokens), all of them, and is decoded by Viterbi in numpy over batches of such
+digit, @, (at) or [at] of a text (REACH characters to either side, whole tokens), all of them, and is decoded by Viterbi in numpy over batches of such
 sequences of similar length. A decoded span is added if it overlaps no span of the patterns and satisfies its kind's
 own test (digits, checksum, parts); spans of the patterns always stay.
 
@@ -34,7 +34,8 @@ _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9]++(?:[\x20-][0-9]++)*+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-_TRIGGER = re.compile(r"[0-9@]+")
+#: Every span that `valid` accepts has one of these.
+_TRIGGER = re.compile(r"[0-9@]+|(?i:[(\[]at[)\]])")
 _TOKEN = re.compile(r"\S+")
 
 
@@ -241,7 +242,7 @@ def labelled_table(n: int = 240, seed: int = 5) -> list[tuple[list[str], list[st
         return sep.join(c[i : i + 4] for i in range(0, 16, 4))
 
     private = {
-        "email": (lambda: f"{w()}.{d(2)}@{w()}{d(1)}.example.com", lambda: f"{w()} @ {w()}.example.org", lambda: f"{w()}@{w()} . com", lambda: f"{w()} (at) {w()}{d(1)}.com"),
+        "email": (lambda: f"{w()}.{d(2)}@{w()}{d(1)}.example.com", lambda: f"{w()} @ {w()}.example.org", lambda: f"{w()}@{w()} . com", lambda: f"{w()} (at) {w()}{d(1)}.com", lambda: f"{w()} (at) {w()}.com", lambda: f"{w()} [at] {w()}.org"),
         "ip": (lambda: ".".join(str(r.randint(0, 255)) for _ in range(4)), lambda: " . ".join(str(r.randint(0, 255)) for _ in range(4))),
         "card": (card, lambda: four(card(), " "), lambda: four(card(), "-"), lambda: four(card(), "."), lambda: four(card(), " - ")),
         "phone": (lambda: f"+{d(1)} ({d(3)}) {d(3)}-{d(4)}", lambda: f"({d(3)}) {d(3)}-{d(4)}", lambda: f"{d(3)}-{d(3)}-{d(4)}", lambda: f"+{d(2)} {d(3)} {d(7)}", lambda: f"00{d(2)} {d(3)} {d(6)}", lambda: f"{d(3)} {d(3)} {d(4)}"),
@@ -266,7 +267,7 @@ def labelled_table(n: int = 240, seed: int = 5) -> list[tuple[list[str], list[st
 
 
 def regions(text: str) -> list[tuple[int, int]]:
-    """Stretches of whole tokens around the digits and @ of a text."""
+    """Stretches of whole tokens around the digits, @, (at) and [at] of a text."""
     out: list[list[int]] = []
     for m in _TRIGGER.finditer(text):
         if out and m.start() - REACH <= out[-1][1]:
@@ -289,7 +290,7 @@ def regions(text: str) -> list[tuple[int, int]]:
 
 def valid(kind: str, text: str) -> bool:
     if kind == "email":
-        return bool(re.search(r"@|\(at\)", text)) and "." in text
+        return bool(re.search(r"@|(?i:[(\[]at[)\]])", text)) and "." in text
     if kind == "ip":
         parts = re.findall(r"[0-9]+", text)
         return len(parts) == 4 and not re.search(r"[^0-9.\s]", text) and is_ip(".".join(parts))

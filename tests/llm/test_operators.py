@@ -123,6 +123,14 @@ def test_patterns_and_field():
     assert np.mean(right) > 0.95
 
 
+def test_addresses_without_digit_or_at_sign():
+    field = pii.Field().fit(pii.labelled_table())
+    for mail in ("jane (at) example.com", "jane [at] example.org"):
+        text = f"plain words, then {mail} and more"
+        assert pii.all_spans([text], field, pii.Features())[0] == [("email", 18, 18 + len(mail), False)]
+    assert pii.all_spans(["no address (at all) here."], field, pii.Features()) == [[]]
+
+
 def test_chat_round_trip(spark):
     for text in ["", "\\", "</turn>", "\\\\</turn>\\", "### User: x", "\n</turn>\n", '### "a": b', "###"]:
         for role in ("user", "assistant", 'odd "role"\n', ""):
