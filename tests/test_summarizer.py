@@ -105,3 +105,14 @@ def test_streamed_histogram_equals_batch(spark, tmp_path):
     profiles.run_profile(profiles.histogram(stream, "event_type"), str(tmp_path / "out"), str(tmp_path / "cp"))
     last = spark.read.parquet(str(tmp_path / "out")).groupBy("value").agg(F.max_by("count", "batch").alias("n"))
     assert {tuple(r) for r in last.collect()} == {tuple(r) for r in events.groupBy("event_type").count().collect()}
+
+
+def test_paths_have_no_silent_cap():
+    from schema_digest.operators.graph import Edge, Graph
+
+    edges = [Edge(f"e{i}", i, i + 1, "fk", "key", 10, (10, 10), (10, 10), (1.0, 1.0), (1.0, 1.0)) for i in range(9)]
+    g = Graph([f"t{i}" for i in range(10)], np.full(10, 10.0), np.full(10, 5.0), np.full(10, 9.0), edges, {})
+    for f in (similarity.affinity, similarity.coverage):
+        assert f(g)[0, 9] > 0 and not f(g).truncated
+        with pytest.warns(similarity.PathLimit):
+            assert f(g, max_len=7)[0, 9] == 0
