@@ -49,14 +49,21 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
+_POWERS: dict[int, np.ndarray] = {}
+
+
 def powers(base: int, n: int) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64, by doubling."""
+    """base**0 .. base**(n-1) modulo 2**64, by doubling; those for one slice of text are kept."""
+    if n <= len(_POWERS.get(base, ())):
+        return _POWERS[base][:n]
     out = np.ones(max(n, 1), dtype=_U)
     have = 1
     while have < n:
         more = min(have, n - have)
         out[have : have + more] = out[:more] * _U(pow(base, have, 2**64))
         have += more
+    if n <= SLICE_BYTES + 1:
+        _POWERS[base] = out
     return out[:n]
 
 

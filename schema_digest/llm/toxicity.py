@@ -6,8 +6,8 @@ the documents. A term weighs (1 + log tf) * idf * (1 + g), where idf is that of
 log-likelihood that the sample's labels gain by a split on the term, 0 for terms of no example. Norms are over all terms
 of a text. The examples lie in an inverted index: postings for most terms, rows over all examples for the TERMS most
 frequent ones, in blocks with the largest weight of each such term in each block. A query adds up its postings and
-these maxima to bound the cosines in a block, evaluates the blocks in falling order of the bound and stops once the k-th
-best cosine exceeds the next bound, so its neighbours are exact.
+these maxima to bound the cosines in a block, evaluates the blocks of the highest bounds, and then only those whose bound
+reaches the k-th best cosine so far, so its neighbours are exact. Queries go through the index many at a time.
 The neighbours vote with weights that fall with distance and undo the sampling of the classes; a monotone map fitted
 on the examples, each judged without itself, makes a probability of the share of the vote.
 
@@ -34,9 +34,10 @@ from pyspark.sql import functions as F
 from .frames import batch, carried, with_row
 from .kernels import ALNUM_WORDS, BYTE_VALUES, INVERSE, LOWER, STEP, buffers, mix, powers, slices, words
 
-PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 2000, 512, 15, 64
-#: Blocks that a query evaluates before it compares bounds, and buckets for the terms of no example.
-AHEAD, OTHERS = 4, 1 << 17
+PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 512, 2048, 15, 64
+#: Blocks that a query evaluates before it compares bounds, buckets for the terms of no example, and queries and terms at once.
+AHEAD, OTHERS, QUERIES, AT_ONCE = 2, 1 << 17, 128, 1 << 17
+TERM_BITS, ROWS = 52, 4096
 #: The sizes in bytes of word beginnings.
 STEMS = (4, 5, 6, 7, 8)
 #: Documents of this score or more are called toxic.
@@ -47,32 +48,35 @@ def held_out(doc_id: str = "doc_id"):
     return F.pmod(F.crc32(F.col(doc_id).cast("string")), F.lit(3)) == 1
 
 
-def terms_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray, int]:
-    """(row, hash of each term, number of rows). The terms are the words and their proper beginnings of STEMS bytes."""
+def of_rows(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct terms of each row, their counts, first of each row and their number at the end).
+
+    The terms are the words and their proper beginnings of STEMS bytes, as hashes of TERM_BITS bits, so that row and
+    term of ROWS rows fit one number, which one sort puts in order.
+    """
     flat, offsets = buffers(column)
     flat = LOWER[flat]
     starts, ends, first = words(flat, offsets, ALNUM_WORDS)
     run = np.zeros(len(flat) + 1, np.uint64)
     np.cumsum(BYTE_VALUES[flat] * powers(STEP, len(flat)), out=run[1:])
     unit = powers(INVERSE, len(flat) + 1)
-    row = np.repeat(np.arange(len(first) - 1), np.diff(first))
+    n, row = len(first) - 1, np.repeat(np.arange(len(first) - 1), np.diff(first))
     rows, hashes = [row], [mix((run[ends] - run[starts]) * unit[starts])]
     for size in STEMS:
         long = np.flatnonzero(ends - starts > size)
         at = starts[long]
         rows.append(row[long])
         hashes.append(mix((run[at + size] - run[at]) * unit[at] + np.uint64(size)))
-    return np.concatenate(rows), np.concatenate(hashes), len(first) - 1
-
-
-def of_rows(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(distinct hashes of each row's terms, their counts, first of each row and their number at the end)."""
-    row, hashes, n = terms_of(column)
-    hashes = hashes[np.argsort(row, kind="stable")]
-    edges = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))])
-    own = [np.unique(hashes[edges[i] : edges[i + 1]], return_counts=True) for i in range(n)]
-    first = np.concatenate([[0], np.cumsum([len(t) for t, _ in own])]).astype(np.int64)
-    return np.concatenate([t for t, _ in own] or [hashes]), np.concatenate([c for _, c in own] or [row]), first
+    row, term = np.concatenate(rows), np.concatenate(hashes) >> np.uint64(64 - TERM_BITS)
+    out, counts, edges = [], [], [np.zeros(1, np.int64)]
+    for lo in range(0, max(n, 1), ROWS):
+        own = slice(None) if n <= ROWS else (row >= lo) & (row < lo + ROWS)
+        keys = np.sort((row[own] - lo).astype(np.uint64) << np.uint64(TERM_BITS) | term[own])
+        lead = np.flatnonzero(np.append(True, keys[1:] != keys[:-1])) if len(keys) else np.zeros(0, np.int64)
+        out.append(keys[lead] & np.uint64((1 << TERM_BITS) - 1))
+        counts.append(np.diff(np.append(lead, len(keys))))
+        edges.append(np.cumsum(np.bincount((keys[lead] >> np.uint64(TERM_BITS)).astype(np.int64), minlength=min(ROWS, n - lo))) + edges[-1][-1])
+    return np.concatenate(out), np.concatenate(counts), np.concatenate(edges).astype(np.int64)
 
 
 def examples(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list, dict[int, int]]:
@@ -129,7 +133,7 @@ class Vocabulary:
 
 
 def bucket_of(hashes: np.ndarray) -> np.ndarray:
-    return (hashes >> np.uint64(40)).astype(np.int64) % OTHERS
+    return (hashes >> np.uint64(20)).astype(np.int64) % OTHERS
 
 
 class Index:
@@ -197,8 +201,8 @@ class Index:
         if n > 1:
             by_example = np.argsort(self.place, kind="stable")
             edges = np.searchsorted(self.place[by_example], np.arange(n + 1))
-            parts = [by_example[edges[i] : edges[i + 1]] for i in range(n)]
-            share = np.array([self.vote(*self.nearest(term[p], self.weight[p], skip=i))[0] for i, p in enumerate(parts)])
+            near = self.nearest(term[by_example], self.weight[by_example], edges, np.arange(n))
+            share = np.array([self.vote(*x)[0] for x in near])
             self.xs, self.ys = monotone(share, self.label.astype(float), self.votes)
 
     @property
@@ -206,64 +210,80 @@ class Index:
         """Of each term the examples (places) with it and their weights."""
         return [np.stack([self.place[a:b], self.weight[a:b]]) for a, b in zip(self.first[:-1], self.first[1:], strict=True)]
 
-    def nearest(self, terms: np.ndarray, weights: np.ndarray, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
-        """(examples, cosines) of the k nearest, by cosine and then id; exact."""
-        slot = self.slot[terms]
+    def nearest(self, terms: np.ndarray, weights: np.ndarray, first: np.ndarray, skip: np.ndarray | None = None) -> list[tuple[np.ndarray, np.ndarray]]:
+        """For each query (its terms lie from first[i] to first[i + 1]) the k nearest examples and their cosines, by cosine and then id; exact."""
+        out, lo = [], 0
+        while lo < len(first) - 1:
+            hi = min(lo + QUERIES, max(lo + 1, int(np.searchsorted(first, first[lo] + AT_ONCE, "right")) - 1))
+            own = slice(first[lo], first[hi])
+            out += self._nearest(terms[own], weights[own], first[lo : hi + 1] - first[lo], None if skip is None else skip[lo:hi])
+            lo = hi
+        return out
+
+    def _nearest(self, terms, weights, first, skip):
+        n, width = len(first) - 1, self.blocks * BLOCK
+        row, slot = np.repeat(np.arange(n), np.diff(first)), self.slot[terms]
         rare = slot < 0
-        begin, n = self.first[terms[rare]], self.first[terms[rare] + 1] - self.first[terms[rare]]
-        at = np.repeat(begin - np.cumsum(n) + n, n) + np.arange(n.sum())
-        score = np.bincount(self.place[at], self.weight[at] * np.repeat(weights[rare], n), self.blocks * BLOCK).reshape(-1, BLOCK)
-        row = np.zeros(len(self.maxima))
-        row[slot[~rare]] = weights[~rare]
-        bound = score.max(1) + row @ self.maxima
-        order = np.argsort(-bound, kind="stable")
-        best, cosine = np.zeros(0, np.int64), np.zeros(0)
-        for chunk in (order[:AHEAD], *np.split(order[AHEAD:], range(2 * AHEAD, len(order), 2 * AHEAD))):
-            chunk = chunk[bound[chunk] > 0]
-            if len(best) == self.k:
-                chunk = chunk[bound[chunk] >= cosine[-1] - 1e-12]
-            if not len(chunk):
-                break
-            found = (score[chunk] + np.array([row @ self.dense[b] for b in chunk])).ravel()
-            places = (chunk[:, None] * BLOCK + np.arange(BLOCK)).ravel()
-            keep = np.flatnonzero((found > (cosine[-1] - 1e-12 if len(best) == self.k else 0)) & (places != skip))
-            best, cosine = np.concatenate([best, places[keep]]), np.concatenate([cosine, found[keep]])
-            top = np.lexsort((self.ids[best], -np.round(cosine, 12)))[: self.k]
-            best, cosine = best[top], cosine[top]
-        return best, cosine
+        begin = self.first[terms[rare]]
+        size = self.first[terms[rare] + 1] - begin
+        at = np.repeat(begin - np.cumsum(size) + size, size) + np.arange(size.sum())
+        score = np.bincount(np.repeat(row[rare] * width, size) + self.place[at], self.weight[at] * np.repeat(weights[rare], size), n * width).reshape(n, self.blocks, BLOCK)
+        asked = np.zeros((n, len(self.maxima)))
+        asked[row[~rare], slot[~rare]] = weights[~rare]
+        bound = score.max(2) + asked @ self.maxima
+        known = np.full((n, self.blocks, BLOCK), -1.0)
+        # the blocks of the highest bounds first; then all whose bound reaches the k-th best of these
+        turn = np.zeros(bound.shape, bool)
+        np.put_along_axis(turn, np.argsort(-bound, axis=1, kind="stable")[:, :AHEAD], True, axis=1)
+        for last in (False, True):
+            for b in np.flatnonzero(turn.any(0)):
+                some = np.flatnonzero(turn[:, b])
+                known[some, b] = score[some, b] + asked[some] @ self.dense[b]
+            flat = known.reshape(n, width)
+            if skip is not None:
+                flat[np.arange(n), skip] = -1.0
+            least = np.partition(flat, -self.k, axis=1)[:, -self.k] if width >= self.k else np.full(n, -1.0)
+            turn = ~turn & (bound >= np.maximum(least, 0)[:, None] - 1e-12) & (bound > 0)
+        out = []
+        for i, own in enumerate(flat):
+            best = np.flatnonzero((own > 0) & (own >= least[i] - 1e-12))
+            best = best[np.lexsort((self.ids[best], -np.round(own[best], 12)))[: self.k]]
+            out.append((best, own[best]))
+        return out
 
     def vote(self, best: np.ndarray, cosine: np.ndarray) -> tuple[float, list, list]:
         w = self.votes[best] / (1.05 - np.minimum(cosine, 1.0))
         total = w.sum()
-        return (float((w * self.label[best]).sum() / total) if total else self.without), self.ids[best].tolist(), cosine.tolist()
+        # one vote of the labels' own rate, so that far neighbours say less than near ones
+        return (float(((w * self.label[best]).sum() + self.rate) / (total + 1)) if total else self.without), self.ids[best].tolist(), cosine.tolist()
 
-    def score(self, terms: np.ndarray, counts: np.ndarray, other: np.ndarray | None = None) -> tuple[float, list, list]:
-        """(probability, ids of the nearest examples, their cosines); other: the weights of the terms of no example."""
+    def score(self, terms: np.ndarray, counts: np.ndarray, first: np.ndarray) -> list[tuple[float, list, list]]:
+        """For each row of term hashes (as of_rows gives them) the probability, the ids of the nearest examples and their cosines."""
+        n = len(first) - 1
         if self.trivial:
-            return self.rate, [], []
-        if not len(terms):
-            return self.without, [], []
-        w = (1 + np.log(counts)) * self.idf[terms]
-        share, ids, cosine = self.vote(*self.nearest(terms, w / np.sqrt((w**2).sum() + (0.0 if other is None else (other**2).sum()))))
-        return float(np.interp(share, self.xs, self.ys)), ids, cosine
+            return [(self.rate, [], [])] * n
+        at = self.vocabulary.match(terms)
+        inside, row = at >= 0, np.repeat(np.arange(n), np.diff(first))
+        weight = 1 + np.log(counts)
+        weight[inside] *= self.idf[at[inside]]
+        weight[~inside] *= self.idf_others[bucket_of(terms[~inside])]
+        norm = np.sqrt(np.bincount(row, weight**2, n))
+        edges = np.concatenate([[0], np.cumsum(np.bincount(row[inside], minlength=n))])
+        near = self.nearest(at[inside], weight[inside] / norm[row[inside]], edges)
+        voted = [self.vote(*x) for x in near]
+        return [(float(np.interp(share, self.xs, self.ys)) if len(ids) else self.without, ids, cosine) for share, ids, cosine in voted]
 
 
 def monotone(x: np.ndarray, y: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Weighted isotonic regression by pooling, as points to interpolate; ends are drawn in by one example's weight."""
-    order = np.argsort(x, kind="stable")
+    """Weighted isotonic regression by pooling, as the middles of the pools to interpolate between; each is drawn in by one example's weight."""
     pools: list[list[float]] = []
-    for i in order:
-        pools.append([x[i], x[i], w[i] * y[i], w[i]])
-        while len(pools) > 1 and (pools[-2][2] / pools[-2][3] >= pools[-1][2] / pools[-1][3] or pools[-2][1] == pools[-1][0]):
+    for i in np.argsort(x, kind="stable"):
+        pools.append([x[i], w[i] * x[i], w[i] * y[i], w[i]])
+        while len(pools) > 1 and (pools[-2][2] / pools[-2][3] >= pools[-1][2] / pools[-1][3] or pools[-2][0] == pools[-1][0]):
             a = pools.pop()
             b = pools[-1]
-            b[1], b[2], b[3] = a[1], b[2] + a[2], b[3] + a[3]
-    xs, ys = [], []
-    for lo, hi, s, t in pools:
-        p = (s + 0.5) / (t + 1)
-        xs += [lo, hi]
-        ys += [p, p]
-    return np.array(xs), np.maximum.accumulate(np.array(ys))
+            b[0], b[1], b[2], b[3] = a[0], b[1] + a[1], b[2] + a[2], b[3] + a[3]
+    return np.array([p[1] / p[3] for p in pools]), np.maximum.accumulate(np.array([(p[2] + 0.5) / (p[3] + 1) for p in pools]))
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, terms: int = TERMS, k: int = NEIGHBOURS) -> Index:
@@ -301,13 +321,7 @@ def score(docs: DataFrame, index: Index, keep: list[str] | None = None) -> DataF
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("row", pa.null()), ("score", pa.float64()), ("examples", pa.list_(pa.int64())), ("cosines", pa.list_(pa.float64()))])
         for b in slices(batches):
-            hashes, count, first = of_rows(b.column(1))
-            at = index.vocabulary.match(hashes)
-            out = []
-            for i, j in zip(first[:-1], first[1:], strict=True):
-                own = at[i:j] >= 0
-                other = None if index.trivial else (1 + np.log(count[i:j][~own])) * index.idf_others[bucket_of(hashes[i:j][~own])]
-                out.append(index.score(at[i:j][own], count[i:j][own], other))
+            out = index.score(*of_rows(b.column(1)))
             yield batch(schema, b.column(0), *[[o[j] for o in out] for j in range(3)])
 
     return frame.mapInArrow(run, with_row(frame, "score double", "examples array<long>", "cosines array<double>"))

@@ -170,7 +170,7 @@ def test_block_max_is_exact(spark):
     terms = np.arange(len(index.vocabulary))
     if len(terms):
         w = np.ones(len(terms)) / len(terms) ** 0.5
-        best, cosine = index.nearest(terms, w)
+        best, cosine = index.nearest(terms, w, np.array([0, len(terms)]))[0]
         whole = np.zeros(len(index.ids))
         for t, p in enumerate(index.postings):
             whole[p[0].astype(int)] += w[t] * p[1]
