@@ -93,9 +93,14 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
 
 def words(flat: np.ndarray, offsets: np.ndarray, of_word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(first byte, byte after the last, first word of each row and their number at the end) of all words."""
-    n = len(flat)
+    return runs_of(of_word[flat], offsets)
+
+
+def runs_of(mask: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The same for the runs of a mask over the bytes."""
+    n = len(mask)
     inside = np.zeros(n + 1, dtype=bool)
-    inside[:n] = of_word[flat]
+    inside[:n] = mask
     begin = inside[:n].copy()
     begin[1:] &= ~inside[: n - 1]
     finish = inside[:n] & ~inside[1:]

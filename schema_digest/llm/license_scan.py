@@ -1,9 +1,10 @@
 """Licence scan: sparse TF-IDF cosine of files and headers to templates, and inheritance from the nearest ancestor directory.
 
-Every line of a file, the whole file, and windows of as many words as a template has, across lines, are compared with
-the templates as sparse TF-IDF vectors over the templates' words (their document frequencies are taken over the
-templates), by summing the postings of their words. Windows start at every eighth of their length (at every word if they
-are short); those without a word that a match needs are passed over. The templates are short notices, SPDX header
+Words are `[a-z0-9]+([.-][a-z0-9]+)*` after lower-casing A-Z. Every line of a file and the whole file (if it has at most twice
+the words of the longest template) are compared with all templates as sparse TF-IDF vectors, whose document frequencies
+are taken over the templates; windows of as many words as a template has, across lines, are compared with that template. Windows start at
+every eighth of their length (at every word if they are short). A cosine is at most the norm of the template's weights in
+the words it shares, so texts, lines and windows whose words can't add up to LEAST are passed over. The templates are short notices, SPDX header
 forms, licence texts and headers (FORMS); of the long texts of the GPL family, Apache, MPL and CC the title and the
 header. A file's own licence is that of its best part, if the cosine reaches LEAST. Directories get the licence of their licence files (LICENSE, LICENCE, COPYING,
 NOTICE, UNLICENSE, with any ending), and a file without a licence of its own inherits that of the nearest directory above it:
@@ -28,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import batch, carried, checkpointed, with_row
-from .kernels import slices
+from .kernels import LOWER, buffers, runs_of, slices, word_hashes
 
 LEAST = 0.6
 #: Short notices as files carry them, by SPDX name; fixed values.
@@ -73,68 +74,89 @@ _WORD = re.compile(r"[a-z0-9]+(?:[.-][a-z0-9]+)*")
 _FILE = r"(?i)(^|/)(licen[cs]e|copying|notice|unlicense)[^/]*$"
 
 
+_LETTER, _JOINER = np.zeros(256, bool), np.zeros(256, bool)
+_LETTER[48:58] = _LETTER[97:123] = True
+_JOINER[[45, 46]] = True
+
+
+def hashed_words(flat: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash and first byte of each word, first word of each row and their number) of a batch of texts."""
+    flat = LOWER[flat]
+    letter = _LETTER[flat]
+    before, after = np.append(False, letter[:-1])[: len(flat)], np.append(letter[1:], False)[: len(flat)]
+    edges = offsets[1:-1]
+    before[edges[edges < len(flat)]] = False
+    after[edges[edges > 0] - 1] = False
+    starts, ends, first = runs_of(letter | (_JOINER[flat] & before & after), offsets)
+    return word_hashes(flat, starts, ends), starts, first
+
+
 class Templates:
-    """An inverted index of the templates, and a pattern that every line with a cosine of `least` or more matches."""
+    """The templates as rows of TF-IDF weights over their words."""
 
     def __init__(self, templates: dict[str, str], least: float = LEAST, forms: dict[str, tuple[str, ...]] | None = None):
         named = sorted([*templates.items(), *((n, t) for n, own in (forms or {}).items() for t in (*own, *(_SPDX + n + x for x in (("", "-only", "-or-later") if "GPL" in n else ("",)))))])
         self.names, self.least = [n for n, _ in named], least
-        own = [_WORD.findall(t.lower()) for _, t in named]
-        self.lengths = sorted({len(o) for o in own})
-        every = sorted({w for o in own for w in o})
-        df = {w: sum(w in o for o in own) for w in every}
-        self.idf = {w: float(np.log((1 + len(own)) / df[w])) for w in every}
-        self.missing = float(np.log(1 + len(own)))
-        self.postings: dict[str, list[tuple[int, float]]] = {w: [] for w in every}
-        for i, o in enumerate(own):
-            weights = {w: (1 + np.log(o.count(w))) * self.idf[w] for w in o}
-            norm = sum(x * x for x in weights.values()) ** 0.5
-            for w, x in weights.items():
-                self.postings[w].append((i, float(x / norm)))
-        # a cosine is at most the norm of a template's weights in the words it shares with the line; so a line without
-        # any of some words, so chosen that the norm of the others is below `least`, can't reach it; long ones are rare
-        telling: set[str] = set()
-        for i in range(len(own)):
-            weights = sorted(((x, w) for w, p in self.postings.items() for j, x in p if j == i), key=lambda p: (-len(p[1]), p[1]))
-            rest = sum(x * x for x, _ in weights)
-            for x, w in weights:
-                if rest**0.5 < least - 1e-9:
-                    break
-                telling.add(w)
-                rest = max(0.0, rest - x * x)
-        self.needed = telling
-        self.telling = re.compile(rf"(?<![a-z0-9])(?:{'|'.join(map(re.escape, sorted(telling)))})(?![a-z0-9])" if telling else r"(?!)")
-
-    def best(self, line: str) -> tuple[str | None, float]:
-        return self.best_of(_WORD.findall(line.lower()))
-
-    def parts(self, low: str) -> Iterator[tuple[int, list[str]]]:
-        """(its first line, words) of the lines, the whole and the windows of a text in lower case that can match."""
-        flat, line_of = [], []
-        for n, line in enumerate(low.split("\n")):
-            own = _WORD.findall(line)
-            if not self.needed.isdisjoint(own):
-                yield n, own
-            flat += own
-            line_of += [n] * len(own)
-        at = [i for i, w in enumerate(flat) if w in self.needed]
-        if at and len(flat) <= 2 * self.lengths[-1]:
-            yield line_of[0], flat
-        for size in self.lengths:
-            step, last = max(1, size // 8), len(flat) - size
-            if last >= 0:
-                for s in sorted({min(s, last) for i in at for s in range(-(-max(0, i - size + 1) // step) * step, i + 1, step)}):
-                    yield line_of[s], flat[s : s + size]
-
-    def best_of(self, words: list[str]) -> tuple[str | None, float]:
-        weights = {w: (1 + np.log(words.count(w))) * self.idf.get(w, self.missing) for w in set(words)}
-        norm = sum(x * x for x in weights.values()) ** 0.5
-        scores = np.zeros(len(self.names))
-        for w in sorted(weights):
-            for i, x in self.postings.get(w, ()):
-                scores[i] += x * weights[w]
-        at = int(scores.round(12).argmax())
-        return (self.names[at], float(scores[at] / norm)) if norm and scores[at] else (None, 0.0)
+        raw = [t.encode() for _, t in named]
+        hashes, _, first = hashed_words(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64))
+        self.vocabulary = np.unique(hashes)
+        code = np.searchsorted(self.vocabulary, hashes)
+        self.lengths = np.diff(first)
+        tf = np.zeros((len(named), len(self.vocabulary)))
+        np.add.at(tf, (np.repeat(np.arange(len(named)), self.lengths), code), 1)
+        self.idf = np.log((1 + len(named)) / (tf > 0).sum(0))
+        #: of a word that no template has
+        self.missing = float(np.log(1 + len(named)))
+        weight = np.where(tf > 0, 1 + np.log(np.maximum(tf, 1)), 0) * self.idf
+        self.weight = weight / np.linalg.norm(weight, axis=1, keepdims=True)
+        #: what each word can add to the square of a cosine with each template; the last row is of unknown words
+        self.adds = np.append(self.weight**2, np.zeros((len(named), 1)), axis=1).T.copy()
+
+    def codes(self, hashes: np.ndarray) -> np.ndarray:
+        """The number of each word, or that of none (the size of the vocabulary)."""
+        at = np.minimum(np.searchsorted(self.vocabulary, hashes), len(self.vocabulary) - 1)
+        return np.where(self.vocabulary[at] == hashes, at, len(self.vocabulary))
+
+    def cosines(self, hashes: np.ndarray) -> np.ndarray:
+        """Of one part with all templates."""
+        own, count = np.unique(hashes, return_counts=True)
+        code = self.codes(own)
+        weight = (1 + np.log(count)) * np.append(self.idf, self.missing)[code]
+        known = code < len(self.vocabulary)
+        return self.weight[:, code[known]] @ weight[known] / np.linalg.norm(weight)
+
+    def best(self, hashes: np.ndarray, code: np.ndarray, line: np.ndarray, likely: np.ndarray, known: dict) -> tuple[str | None, float, int | None]:
+        """(name, cosine, line of its first word) of the best part of a text with these words; likely: the templates that it can match."""
+        found: tuple = (None, 0.0, None)
+
+        def compare(a: int, b: int, only: int | None = None) -> None:
+            nonlocal found
+            key = (hashes[a:b].tobytes(), only)
+            if key not in known:
+                if len(known) > 10_000:
+                    known.clear()
+                c = self.cosines(hashes[a:b])
+                t = int(c.round(12).argmax()) if only is None else only
+                known[key] = (self.names[t], float(c[t]))
+            name, cosine = known[key]
+            if cosine >= self.least and cosine > found[1] + 1e-12:
+                found = (name, cosine, int(line[a]))
+
+        n, enough = len(code), self.least**2 - 1e-9
+        reach = np.concatenate([np.zeros((1, len(likely))), np.cumsum(self.adds[code[:, None], likely], axis=0)])
+        lead = np.flatnonzero(np.append(True, line[1:] != line[:-1]))
+        end = np.append(lead[1:], n)
+        for x in np.flatnonzero((reach[end] - reach[lead] >= enough).any(1)):
+            compare(int(lead[x]), int(end[x]))
+        if n <= 2 * self.lengths.max():
+            compare(0, n)
+        for j, t in enumerate(likely):
+            size = int(self.lengths[t])
+            if size <= n:
+                starts = np.unique(np.append(np.arange(0, n - size + 1, max(1, size // 8)), n - size))
+                for s in starts[reach[starts + size, j] - reach[starts, j] >= enough].tolist():
+                    compare(s, s + size, int(t))
+        return found
 
 
 def own_licenses(files: DataFrame, keep: list[str] | None = None, templates: dict[str, str] | None = None, least: float = LEAST) -> DataFrame:
@@ -146,21 +168,21 @@ def own_licenses(files: DataFrame, keep: list[str] | None = None, templates: dic
         schema = pa.schema([("row", pa.null()), ("own_license", pa.string()), ("similarity", pa.float64()), ("line", pa.int64())])
         known: dict[tuple, tuple] = {}
         for b in slices(batches):
-            out = []
-            for text in b.column(1).to_pylist():
-                best: tuple = (None, 0.0, None)
-                low = text.lower()
-                if index.telling.search(low):
-                    for n, own in index.parts(low):
-                        key = tuple(own)
-                        if key not in known:
-                            if len(known) > 10_000:
-                                known.clear()
-                            known[key] = index.best_of(own)
-                        name, cosine = known[key]
-                        if cosine >= least and cosine > best[1] + 1e-12:
-                            best = (name, cosine, n)
-                out.append(best)
+            flat, offsets = buffers(b.column(1))
+            hashes, starts, first = hashed_words(flat, offsets)
+            code = index.codes(hashes)
+            out: list[tuple] = [(None, 0.0, None)] * b.num_rows
+            breaks = np.flatnonzero(flat == 10)
+            # the distinct words that a text shares with the templates
+            shared = np.flatnonzero(code < len(index.vocabulary))
+            pairs = np.unique((np.searchsorted(first, shared, "right") - 1) * len(index.vocabulary) + code[shared])
+            row, lead = np.unique(pairs // len(index.vocabulary), return_index=True)
+            most = np.add.reduceat(index.adds[pairs % len(index.vocabulary)], lead, axis=0) if len(row) else np.zeros((0, len(index.names)))
+            able = most >= least**2 - 1e-9
+            for i, likely in zip(row[able.any(1)], able[able.any(1)], strict=True):
+                own = slice(first[i], first[i + 1])
+                line = np.searchsorted(breaks, starts[own]) - np.searchsorted(breaks, offsets[i])
+                out[i] = index.best(hashes[own], code[own], line, np.flatnonzero(likely), known)
             yield batch(schema, b.column(0), *[[o[i] for o in out] for i in range(3)])
 
     return frame.mapInArrow(run, with_row(frame, "own_license string", "similarity double", "line long"))
@@ -185,10 +207,10 @@ def inherited(files: DataFrame) -> DataFrame:
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    """The documents as files: doc_id n of source s is s/n div 100/n, and where 100 divides n it is the LICENSE of its directory."""
+    """The documents as files: doc_id n of source s is s/n div 100/n, and where 10 divides n it is a licence file of its directory, LICENSE-n."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     out = own_licenses(docs, ["doc_id", "source"])
     folder = F.concat_ws("/", F.coalesce("row.source", F.lit("unknown")), F.floor(F.col("row.doc_id") / 100).cast("string"))
-    name = F.when(F.col("row.doc_id") % 100 == 0, F.lit("LICENSE")).otherwise(F.col("row.doc_id").cast("string"))
+    name = F.concat(F.when(F.col("row.doc_id") % 10 == 0, F.lit("LICENSE-")).otherwise(F.lit("")), F.col("row.doc_id").cast("string"))
     files = out.select(F.col("row.doc_id").alias("doc_id"), F.xxhash64("row.doc_id", "row.source").alias("key"), F.concat_ws("/", folder, name).alias("path"), "own_license", F.round("similarity", 6).alias("similarity"), "line")
     return inherited(files).drop("key")

@@ -217,17 +217,46 @@ def test_licenses(spark):
     assert got == {1: "MIT", 2: "MIT", 3: "Apache-2.0", 4: None, 5: None}
 
 
-def test_license_lines_equal_brute_force(spark):
-    """No line that reaches the cosine is passed over, whatever the templates are."""
-    custom = {"Zebra-1.0": "Zebras may graze here freely.", "Bare": "ok"}
-    lines = ["MIT.", "Creative Commons Attribution 4.0, CC BY 4.0", "zebras graze freely", "ok", "nothing of the kind", "", "released under the mit license"]
-    files = spark.createDataFrame(list(enumerate(lines)), "key long, text string")
+def test_licenses_equal_brute_force(spark):
+    """Lines, whole texts and windows against cosines taken from their definition; none that reaches the cut is passed over."""
+    word = re.compile(r"[a-z0-9]+(?:[.-][a-z0-9]+)*")
+    custom = {"Zebra-1.0": "Zebras may graze here freely, zebras only.", "Bare": "ok"}
+    texts = ["MIT.", "Creative Commons Attribution 4.0, CC BY 4.0", "zebras graze freely", "ok", "nothing of the kind", "", None, "released under the mit license", "a.b-c .x- y", "Z" * 5000 + " ok\n" + "zebras may\n graze here " * 40, "All rights reserved.\nAll rights reserved."]
+    files = spark.createDataFrame(list(enumerate(texts)), "key long, text string")
     for templates in (license_scan.TEMPLATES, custom):
-        index = license_scan.Templates(templates)
-        want = {i: name if cosine >= license_scan.LEAST else None for i, (name, cosine) in enumerate(map(index.best, lines))}
-        got = {r["row"]["key"]: r["own_license"] for r in license_scan.own_licenses(files, None, templates).collect()}
-        assert got == want
-    assert want[2] == "Zebra-1.0" and want[3] == "Bare"
+        named = sorted(templates.items())
+        split = [word.findall(t.lower()) for _, t in named]
+        df = Counter(w for own in split for w in set(own))
+        idf = lambda w, df=df, n=len(split): np.log((1 + n) / df.get(w, 1))
+
+        def vector(words, idf=idf):
+            v = {w: (1 + np.log(n)) * idf(w) for w, n in Counter(words).items()}
+            return v, sum(x * x for x in v.values()) ** 0.5
+
+        def cosine(words, t, split=split, vector=vector):
+            (a, x), (b, y) = vector(words), vector(split[t])
+            return sum(v * b.get(w, 0) for w, v in a.items()) / x / y if x else 0.0
+
+        longest = max(map(len, split))
+        for r in license_scan.own_licenses(files, None, templates).collect():
+            own = word.findall((texts[r["row"]["key"]] or "").lower())
+            lines = [word.findall(x) for x in (texts[r["row"]["key"]] or "").lower().split("\n")]
+            parts = [(p, t) for p in [*lines, *([own] if len(own) <= 2 * longest else [])] for t in range(len(split))]
+            for t, s in enumerate(split):
+                last = len(own) - len(s)
+                parts += [(own[a : a + len(s)], t) for a in {*range(0, last + 1, max(1, len(s) // 8)), last} if last >= 0]
+            best = max((round(cosine(p, t), 9) for p, t in parts), default=0.0)
+            assert (r["own_license"] is not None) == (best >= license_scan.LEAST) and (r["own_license"] is None or r["similarity"] == pytest.approx(best, abs=1e-8))
+            if r["own_license"]:
+                assert r["own_license"] in {named[t][0] for p, t in parts if round(cosine(p, t), 9) == best}
+
+
+def test_license_inheritance(spark):
+    own = [("a/LICENSE", "MIT", 0.9), ("a/COPYING", "ISC", 0.9), ("a/b/c/f", None, 0.0), ("a/b/NOTICE.txt", None, 0.0), ("LICENSE", "GPL-3.0", 1.0), ("z/f", None, 0.0), ("z/f", None, 0.0), ("a/d/licence", "BSD-2-Clause", 0.7), ("a/d/e/f", None, 0.0), ("a/d/g", "MIT", 0.8), (None, None, 0.0)]
+    files = spark.createDataFrame([(i, *x) for i, x in enumerate(own)], "key long, path string, own_license string, similarity double")
+    got = {r["key"]: (r["license"], r["inherited_from"]) for r in license_scan.inherited(files).collect()}
+    assert {k: got[k] for k in (2, 3, 5, 6, 8, 9, 10)} == {2: ("ISC", "a"), 3: ("ISC", "a"), 5: ("GPL-3.0", ""), 6: ("GPL-3.0", ""), 8: ("BSD-2-Clause", "a/d"), 9: ("MIT", None), 10: (None, None)}
+    assert license_scan.inherited(files.limit(0)).count() == 0 == license_scan.own_licenses(empty(spark)).count()
 
 
 def test_license_headers_and_files(spark):
