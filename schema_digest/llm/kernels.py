@@ -165,3 +165,32 @@ def take_ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """The indices of all ranges [start, start + size), one after the other."""
     ends = np.cumsum(sizes)
     return np.repeat(starts - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)
+
+
+def sorted_suffixes(key: np.ndarray, depth: int) -> np.ndarray:
+    """The suffix array of a text, from numbers whose order is that of the first `depth` symbols at each place (beyond the end a symbol that the text hasn't)."""
+    n = len(key)
+    order = np.argsort(key).astype(np.int32)
+    sorted_key = key[order]
+    new = np.ones(n, bool)
+    new[1:] = sorted_key[1:] != sorted_key[:-1]
+    # ranks count from 1, so that 0 is the end of the text
+    rank = np.zeros(n + 1, np.int32)
+    rank[order] = np.maximum.accumulate(np.where(new, np.arange(n, dtype=np.int32), 0)) + 1
+    bits = n.bit_length()
+    fold = 3 if bits <= 21 else 2
+    open_ = np.flatnonzero(~(new & np.append(new[1:], True)))
+    while len(open_):
+        some = order[open_]
+        pair = rank[some].astype(np.int64)
+        for i in range(1, fold):
+            pair = (pair << bits) | rank[np.minimum(some + i * depth, n)]
+        by = np.argsort(pair)
+        some, pair = some[by], pair[by]
+        order[open_] = some
+        first = np.ones(len(some), bool)
+        first[1:] = pair[1:] != pair[:-1]
+        rank[some] = open_[np.maximum.accumulate(np.where(first, np.arange(len(some), dtype=np.int32), 0))] + 1
+        open_ = open_[~(first & np.append(first[1:], True))]
+        depth *= fold
+    return order

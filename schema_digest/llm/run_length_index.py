@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import batch, shards_for
-from .kernels import BYTE_VALUES, INVERSE, STEP, buffers, mix, powers, slices, take_ranges, windows_of_rows
+from .kernels import BYTE_VALUES, INVERSE, STEP, buffers, mix, powers, slices, sorted_suffixes, take_ranges, windows_of_rows
 from .window_runs import covered, numbered, pack, ranges_by_row, runs, unpack, with_ranges
 
 WIDTH, GRAM = 400, 32
@@ -83,30 +83,7 @@ def suffix_order(text: np.ndarray) -> np.ndarray:
     n = len(text)
     padded = np.concatenate([text, np.zeros(8, np.uint8)])
     key = np.ndarray((n,), ">u8", padded.data, strides=(1,)).astype(np.uint64)
-    order = np.argsort(key).astype(np.int32)
-    sorted_key = key[order]
-    new = np.ones(n, bool)
-    new[1:] = sorted_key[1:] != sorted_key[:-1]
-    # ranks count from 1, so that 0 is the end of the text
-    rank = np.zeros(n + 1, np.int32)
-    rank[order] = np.maximum.accumulate(np.where(new, np.arange(n, dtype=np.int32), 0)) + 1
-    depth, bits = 8, n.bit_length()
-    fold = 3 if bits <= 21 else 2
-    open_ = np.flatnonzero(~(new & np.append(new[1:], True)))
-    while len(open_):
-        some = order[open_]
-        pair = rank[some].astype(np.int64)
-        for i in range(1, fold):
-            pair = (pair << bits) | rank[np.minimum(some + i * depth, n)]
-        by = np.argsort(pair)
-        some, pair = some[by], pair[by]
-        order[open_] = some
-        first = np.ones(len(some), bool)
-        first[1:] = pair[1:] != pair[:-1]
-        rank[some] = open_[np.maximum.accumulate(np.where(first, np.arange(len(some), dtype=np.int32), 0))] + 1
-        open_ = open_[~(first & np.append(first[1:], True))]
-        depth *= fold
-    return order
+    return sorted_suffixes(key, 8)
 
 
 def match_lengths(text: np.ndarray, a: np.ndarray, b: np.ndarray, leap: int = 128) -> np.ndarray:

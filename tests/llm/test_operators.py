@@ -113,6 +113,43 @@ def test_decontaminate(spark, docs):
     assert decontaminate.scan(docs, bench.limit(0)).where("size(spans) > 0").count() == 0
 
 
+def test_decontaminate_equals_brute_force(spark):
+    rng = np.random.default_rng(4)
+    word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+    low = lambda t: "".join(c.lower() if "A" <= c <= "Z" else c for c in t or "")
+    texts = [" ".join(f"{'Ab' if x else 'é'}{y}" for x, y in zip(rng.integers(0, 2, n), rng.integers(0, 3, n), strict=True)) for n in (0, 5, 9, 10, 40, 300, 300, 2000)] + [None, "", "-- ..", "ab0-é1"]
+    texts += [texts[5], texts[5] + " x " + texts[5]]
+    items = [("i1", texts[7][300:420]), ("i2", texts[5]), ("i3", "AB0 é1"), ("i4", None), (None, texts[4]), ("i5", texts[6][:60]), ("i1", "ab1 ab1"), ("i6", "never seen here")]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    bench = spark.createDataFrame(items, "item_id string, text string")
+    own, tests = [word.findall(low(t)) for t in texts], [(i, word.findall(low(t))) for i, t in items]
+    for block in (decontaminate.BLOCK_BYTES, 400):
+        for r in decontaminate.scan(docs, bench, ["doc_id"], block_bytes=block).collect():
+            w = own[r["row"]["doc_id"]]
+            hit, found = set(), set()
+            for i, t in tests:
+                size = min(10, len(t))
+                for a in range(len(t) - size + 1) if size else ():
+                    for p in range(len(w) - size + 1):
+                        if w[p : p + size] == t[a : a + size]:
+                            hit |= set(range(p, p + size))
+                            found.add(i)
+            assert r["n_words"] == len(w) and r["items"] == sorted(found - {None})
+            assert {x for s in r["spans"] for x in range(s["start"], s["end"])} == hit
+            for m in r["matches"]:
+                t = {i: x for i, x in tests}[m["item_id"]] if m["item_id"] not in ("i1",) else None
+                assert t is None or w[m["start"] : m["end"]] == t[m["item_start"] : m["item_start"] + m["end"] - m["start"]]
+        got = {(r["item_id"], r["item_start"]): (r["n_words"], r["doc_id"], r["start"]) for r in decontaminate.longest_matches(docs, bench, block_bytes=block).collect()}
+        for i, t in tests:
+            for a in range(0, len(t), 7) if i in ("i2", "i3", "i5", "i6") else ():
+                same = lambda w, p, t=t, a=a: next((k for k in range(len(t) - a) if p + k >= len(w) or w[p + k] != t[a + k]), len(t) - a)
+                best = max((same(w, p) for w in own for p in range(len(w))), default=0)
+                assert (got.get((i, a)) or (0,))[0] == best
+                if best:
+                    _, d, p = got[i, a]
+                    assert same(own[d], p) == best
+
+
 def test_patterns_and_field():
     spans = [s[:3] for s in pii.all_spans(["mail a.b@c.de, call +1 (234) 555-1234 or 10.0.0.1, 4111 1111 1111 1111"], pii.Field().fit(pii.labelled_table(60), rounds=20), pii.Features())[0]]
     assert {s[0] for s in spans} == {"email", "phone", "ip", "card"}
