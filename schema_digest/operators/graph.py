@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
 import numpy as np
@@ -58,12 +59,18 @@ class Graph:
 
 
 def measure(catalog: Catalog, method: str = "exact", nulls: str = "value") -> Graph:
-    """Profiles the catalog with Spark and collects n tables and m edges, nothing that grows with the rows."""
-    catalog = catalog.validate().without_empty()
-    content = {r["table"]: r for r in profile.information_content(profile.entropies(catalog, method, nulls=nulls)).collect()}
-    names = sorted(catalog.tables)
-    edges = []
-    if catalog.edges:
-        for r in profile.edge_stats(catalog).withColumn("j", F.col("j").cast("double")).collect():
-            edges.append(Edge(r["edge_id"], names.index(r["r_table"]), names.index(r["s_table"]), r["r_attr"], r["s_attr"], r["j"], (r["q_r"], r["q_s"]), (r["n_r"], r["n_s"]), (r["h_r"], r["h_s"]), (r["h_r_joinable"], r["h_s_joinable"])))
-    return Graph(names, np.array([float(content[n]["n"]) for n in names]), np.array([float(len(catalog.tables[n].columns)) for n in names]), np.array([content[n]["ic"] for n in names]), edges, catalog.categories, catalog.dropped)
+    """Profiles the catalog with Spark and collects n tables and m edges, nothing that grows with the rows.
+
+    Attributes and edges are two independent jobs, which run side by side; tables without rows show in the first and
+    leave with their edges.
+    """
+    catalog = catalog.validate().stored()
+    with ThreadPoolExecutor(2) as pool:
+        attributes = pool.submit(lambda: profile.information_content(profile.entropies(catalog, method, nulls=nulls)).collect())
+        joins = pool.submit(lambda: profile.edge_stats(catalog).withColumn("j", F.col("j").cast("double")).collect() if catalog.edges else [])
+        content = {r["table"]: r for r in attributes.result() if r["n"]}
+        stats = [r for r in joins.result() if r["r_table"] in content and r["s_table"] in content]
+    names, edges = sorted(content), []
+    for r in stats:
+        edges.append(Edge(r["edge_id"], names.index(r["r_table"]), names.index(r["s_table"]), r["r_attr"], r["s_attr"], r["j"], (r["q_r"], r["q_s"]), (r["n_r"], r["n_s"]), (r["h_r"], r["h_s"]), (r["h_r_joinable"], r["h_s_joinable"])))
+    return Graph(names, np.array([float(content[n]["n"]) for n in names]), np.array([float(len(catalog.tables[n].columns)) for n in names]), np.array([content[n]["ic"] for n in names]), edges, catalog.categories, tuple(sorted(set(catalog.tables) - set(names))))

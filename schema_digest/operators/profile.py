@@ -1,8 +1,11 @@
 """Statistics of attributes and edges: everything that reads the data, as built-in aggregates.
 
-Each attribute is grouped on its own, so parquet scans read one column at a time, and counts are combined before the
-shuffle, which makes skewed values harmless. An edge needs three numbers (joined pairs and matched tuples of both
-sides), which follow from the counts of the values of both ends: joined rows are never made.
+By default one aggregate counts the values of all attributes of all tables, under fixed-width keys (attribute, 128-bit
+fingerprint), and a second one sums up each attribute: two shuffles for a whole catalog, of counts that were combined
+before, which makes skewed values harmless. An edge needs three numbers (joined pairs and matched tuples of both sides), which
+follow from the counts of the values of both ends: these meet in one more aggregate by (edge, fingerprint) for all edges
+at once, and joined rows are never made. The layouts `per_column` and `per_edge` group each attribute by its own values, and join them,
+which gives the same numbers.
 """
 
 from __future__ import annotations
@@ -64,7 +67,7 @@ def _counts(df: DataFrame, columns: tuple[str, ...], nulls: str, modulus: int =
     keys = [groupable(df, c).alias(f"k{i}") for i, c in enumerate(columns)]
     some = df.select(*keys)
     if nulls == "skip":
-        some = some.dropna()
+        some = some.where(reduce(lambda x, y: x & y, [F.col(k).isNotNull() for k in some.columns]))
     if modulus > 1:
         # by value, so that the counts of the values that stay are whole
         some = some.where(F.pmod(F.xxhash64(*[f"k{i}" for i in range(len(columns))]), F.lit(modulus)) == 0)
@@ -81,15 +84,35 @@ def attribute(df: DataFrame, table: str, columns: tuple[str, ...], nulls: str =
     return part.crossJoin(df.agg(F.count(F.lit(1)).alias("n"))).select(F.lit(table).alias("table"), F.lit(",".join(columns)).alias("attr"), "n", (F.col("d") * modulus).alias("ndv"), "max_cnt", (F.log2("n") - F.coalesce("mean", F.lit(0.0))).alias("entropy"))
 
 
-def entropies(catalog: Catalog, method: str = "exact", modulus: int = 16, nulls: str = "value", unique=()) -> DataFrame:
-    """(table, attr, n, ndv, max_cnt, entropy) of every attribute. unique: `table.attr` hints, whose entropy is log2 n without a shuffle of values."""
-    out = []
+def _fingerprinted(parts: dict[str, tuple[DataFrame, list[Column], Column]]) -> DataFrame:
+    """(id, a, b, ok) for each part (a table, the columns of a value, whether it can match) and each row, every table read once."""
+    by_table: dict[int, list] = {}
+    for name, (df, columns, ok) in parts.items():
+        by_table.setdefault(id(df), [df]).append(F.struct(F.xxhash64(*columns).alias("a"), F.xxhash64(*columns, F.lit(1)).alias("b"), ok.alias("ok")).alias(name))
+    return union(df.select(*own).unpivot([], df.select(*own).columns, "id", "v").select("id", "v.a", "v.b", "v.ok") for df, *own in by_table.values())
+
+
+def entropies(catalog: Catalog, method: str = "exact", modulus: int = 16, nulls: str = "value", unique=(), layout: str = "one_pass") -> DataFrame:
+    """(table, attr, n, ndv, max_cnt, entropy) of every attribute; n is null for a table without rows.
+
+    unique: `table.attr` hints, whose entropy is log2 n without a shuffle of values. layout: one_pass or per_column.
+    """
+    out, parts = [], {}
     for name, t in catalog.tables.items():
         for c in t.columns:
             if f"{name}.{c}" in unique:
                 out.append(t.agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("table"), F.lit(c).alias("attr"), "n", F.col("n").alias("ndv"), F.lit(1).cast("long").alias("max_cnt"), F.log2("n").alias("entropy")))
-            else:
+            elif method != "exact" or layout == "per_column":
                 out.append(attribute(t, name, (c,), nulls, 1 if method == "exact" else modulus))
+            else:
+                value = groupable(t, c)
+                parts[f"p{len(parts)}"] = (name, c, (t, [F.to_json(F.array_sort(F.map_entries(value))) if dict(t.dtypes)[c].startswith("map") else value], F.col(f"`{c}`").isNotNull()))
+    if parts:
+        rows = _fingerprinted({i: x for i, (_, _, x) in parts.items()})
+        counts = (rows.where("ok") if nulls == "skip" else rows).groupBy("id", "a", "b", "ok").agg(F.count(F.lit(1)).alias("c"))
+        stats = counts.groupBy("id").agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("ndv"), F.max("c").alias("max_cnt"), entropy_of_counts(F.col("c")).alias("entropy"))
+        named = rows.sparkSession.createDataFrame([(i, t, c) for i, (t, c, _) in parts.items()], "id string, table string, attr string")
+        out.append(F.broadcast(named).join(stats, "id", "left").select("table", "attr", "n", F.coalesce("ndv", F.lit(0)).alias("ndv"), "max_cnt", "entropy"))
     return union(out)
 
 
@@ -102,9 +125,43 @@ def information_content(profile: DataFrame) -> DataFrame:
     return profile.groupBy("table").agg(F.max("n").alias("n"), F.sum("entropy").alias("attr_entropy_sum")).withColumn("ic", F.log2("n") + F.col("attr_entropy_sum"))
 
 
-def edge_stats(catalog: Catalog) -> DataFrame:
-    """One row an edge: j, q_r, q_s, n_r, n_s, max counts, entropies of both ends and of their joinable parts."""
-    return union(_edge(catalog, e) for e in catalog.edges)
+def _common(a: str, b: str) -> str | None:
+    """The type under which values of two numeric types are equal; None if they are the same."""
+    if a == b:
+        return None
+    if "double" in (a, b) or "float" in (a, b):
+        return "double"
+    return "decimal(38,10)" if a.startswith("decimal") or b.startswith("decimal") else "bigint"
+
+
+def edge_stats(catalog: Catalog, layout: str = "one_pass") -> DataFrame:
+    """One row an edge: j, q_r, q_s, n_r, n_s, max counts, entropies of both ends and of their joinable parts. layout: one_pass or per_edge."""
+    if layout == "per_edge":
+        return union(_edge(catalog, e) for e in catalog.edges)
+    parts, uses, ids = {}, [], {}
+    for k, e in enumerate(catalog.edges):
+        kinds = [_common(dict(catalog.tables[e.r].dtypes)[a], dict(catalog.tables[e.s].dtypes)[b]) for a, b in zip(e.r_cols, e.s_cols, strict=True)]
+        for side, t, cols in (("r", e.r, e.r_cols), ("s", e.s, e.s_cols)):
+            key = (t, cols, tuple(kinds))
+            if key not in ids:
+                ids[key] = f"e{len(ids)}"
+                values = [groupable(catalog.tables[t], c).cast(kind) if kind else groupable(catalog.tables[t], c) for c, kind in zip(cols, kinds, strict=True)]
+                parts[ids[key]] = (catalog.tables[t], values, reduce(lambda x, y: x & y, [F.col(f"`{c}`").isNotNull() for c in cols]))
+            uses.append((ids[key], k, side))
+    counts = _fingerprinted(parts).groupBy("id", "a", "b", "ok").agg(F.count(F.lit(1)).alias("c"))
+    spark = counts.sparkSession
+    met = counts.join(F.broadcast(spark.createDataFrame(uses, "id string, edge int, side string")), "id").groupBy("edge", "a", "b", "ok").agg(*[F.sum(F.when(F.col("side") == x, F.col("c"))).alias(f"c_{x}") for x in "rs"])
+    both = F.col("ok") & F.col("c_r").isNotNull() & F.col("c_s").isNotNull()
+    log = lambda x: F.col(f"c_{x}") * F.log2(f"c_{x}")
+    sums = [F.sum(F.when(both, F.col("c_r").cast("decimal(38,0)") * F.col("c_s"))).cast("decimal(38,0)").alias("j")]
+    for x in "rs":
+        sums += [F.sum(f"c_{x}").alias(f"n_{x}"), F.max(f"c_{x}").alias(f"max_{x}"), F.sum(log(x)).alias(f"all_{x}"), F.sum(F.when(both, F.col(f"c_{x}"))).alias(f"q_{x}"), F.sum(F.when(both, log(x))).alias(f"l_{x}")]
+    stats = met.groupBy("edge").agg(*sums)
+    named = spark.createDataFrame([(k, e.id, e.r, ",".join(e.r_cols), e.s, ",".join(e.s_cols)) for k, e in enumerate(catalog.edges)], "edge int, edge_id string, r_table string, r_attr string, s_table string, s_attr string")
+    zero = lambda c: F.coalesce(F.col(c), F.lit(0)).alias(c)
+    h = [(F.log2(f"n_{x}") - F.col(f"all_{x}") / F.col(f"n_{x}")).alias(f"h_{x}") for x in "rs"]
+    part = [((F.coalesce(f"q_{x}", F.lit(0)) * F.log2(f"n_{x}") - F.coalesce(f"l_{x}", F.lit(0.0))) / F.col(f"n_{x}")).alias(f"h_{x}_joinable") for x in "rs"]
+    return F.broadcast(named).join(stats, "edge", "left").select("edge_id", "r_table", "r_attr", "s_table", "s_attr", "n_r", "n_s", "max_r", "max_s", F.coalesce("j", F.lit(0)).cast("decimal(38,0)").alias("j"), zero("q_r"), zero("q_s"), *h, *part)
 
 
 def _edge(catalog: Catalog, e: JoinEdge) -> DataFrame:
@@ -112,7 +169,7 @@ def _edge(catalog: Catalog, e: JoinEdge) -> DataFrame:
     for t, cols, x in ((e.r, e.r_cols, "r"), (e.s, e.s_cols, "s")):
         counts = _counts(catalog.tables[t], cols, "value")
         total = counts.agg(F.sum("c").alias(f"n_{x}"), F.max("c").alias(f"max_{x}"), entropy_of_counts(F.col("c")).alias(f"h_{x}"))
-        sides.append((counts.withColumnRenamed("c", f"c_{x}").dropna(), total))
+        sides.append((counts.where(reduce(lambda a, b: a & b, [F.col(f"k{i}").isNotNull() for i in range(len(cols))])).withColumnRenamed("c", f"c_{x}"), total))
     (r, nr), (s, ns) = sides
     keys = [f"k{i}" for i in range(len(e.r_cols))]
     joined = r.join(s, keys)

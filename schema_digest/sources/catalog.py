@@ -42,6 +42,21 @@ class Catalog:
     categories: dict[str, str] = field(default_factory=dict)
     dimension: str = "Dimension"
     dropped: tuple[str, ...] = ()
+    derived: tuple[str, ...] = ()
+
+    def stored(self) -> "Catalog":
+        """The same catalog with its derived tables (aggregates and joins of others) written once to the shared folder."""
+        import uuid
+
+        from ..functions.shared import shared_folder
+
+        out = dict(self.tables)
+        for name in self.derived:
+            spark = out[name].sparkSession
+            path = f"{shared_folder(spark)}/catalog-{uuid.uuid4().hex}/{name}"
+            out[name].write.parquet(path)
+            out[name] = spark.read.schema(out[name].schema).parquet(path)
+        return replace(self, tables=out)
 
     def restrict(self, names) -> "Catalog":
         keep = {n: t for n, t in self.tables.items() if n in set(names)}
@@ -106,6 +121,10 @@ CATEGORIES = {t: c for c, ts in {
     "Content": "documents labels embeddings pages benchmark doc_benchmark conversations source_site", "Dimension": "region nation code_type calendar"}.items() for t in ts.split()}
 
 
+#: The most items of one or two words that `containing` compares with every text.
+FEW = 1000
+
+
 def given(spark: SparkSession, sf_dir: str, names) -> dict[str, DataFrame]:
     return {n: load(spark, f"{sf_dir}/{n}.parquet") for n in names}
 
@@ -119,6 +138,27 @@ def full(spark: SparkSession, sf_dir: str) -> Catalog:
     return Catalog(given(spark, sf_dir, GIVEN), COMMERCE_EDGES + DOCUMENT_EDGES, CATEGORIES)
 
 
+def containing(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """(doc_id, item_id) of the documents whose text contains an item's text.
+
+    A word inside an item (neither its first nor its last, which may be parts of longer words) is a word of every text
+    that contains it; the longest one is the key of an equi join, and only pairs that share it are compared in full.
+    Items of fewer than three words have no such key; they are compared with every text, and must be few.
+    """
+    inner = F.slice(F.split("item_text", " "), 2, F.size(F.split("item_text", " ")) - 2)
+    items = items.select("item_id", F.col("text").alias("item_text")).where("item_text IS NOT NULL")
+    long = items.where(F.size(F.split("item_text", " ")) > 2)
+    keyed = long.withColumn("word", F.array_max(F.transform(inner, lambda w: F.struct(F.length(w).alias("n"), w.alias("w"))))["w"])
+    words = docs.select("doc_id", F.explode(F.array_distinct(F.split("text", " "))).alias("word"))
+    near = words.join(keyed, "word").select("doc_id", "item_id", "item_text")
+    out = docs.select("doc_id", "text").join(near, "doc_id").where("contains(text, item_text)").select("doc_id", "item_id").distinct()
+    short = items.where(F.size(F.split("item_text", " ")) <= 2)
+    few = short.limit(FEW + 1).count()
+    if few > FEW:
+        raise ValueError(f"more than {FEW} items have fewer than three words")
+    return out.union(docs.crossJoin(F.broadcast(short)).where("contains(text, item_text)").select("doc_id", "item_id").distinct()) if few else out
+
+
 def extended(spark: SparkSession, sf_dir: str) -> Catalog:
     """The given tables with history, code, calendar and link tables derived from them, and one empty table."""
     t = given(spark, sf_dir, GIVEN)
@@ -127,10 +167,7 @@ def extended(spark: SparkSession, sf_dir: str) -> Catalog:
     for c in codes:
         c = c.toDF("ct_code").distinct()
         code = c if code is None else code.union(c)
-    # an item that a document contains shares its first word run with it: an equi join on shared words would be
-    # larger than this test of few items, whose number is checked to be small before they are broadcast
-    items = t["benchmark"].select("item_id", F.col("text").alias("item_text"))
-    links = t["documents"].join(items, F.expr("contains(text, item_text)"))
+    links = containing(t["documents"], t["benchmark"])
     t |= {
         "pages": t["pages"].withColumns({"pg_lang": F.regexp_extract("url", r"://[^/]+/([a-z]+)/", 1), "pg_no": F.regexp_extract("url", r"://[^/]+/[a-z]+/([0-9]+)", 1)}),
         "shipment_history": t["lineitem"].select(F.col("l_orderkey").alias("sh_orderkey"), F.col("l_shipdate").alias("sh_shipdate")),
@@ -144,4 +181,4 @@ def extended(spark: SparkSession, sf_dir: str) -> Catalog:
         "doc_benchmark": links.select(F.col("doc_id").alias("db_doc_id"), F.col("item_id").alias("db_item_id")),
         "order_backlog": t["orders"].where(F.lit(False)),
     }
-    return Catalog(t, EXTENDED_EDGES, CATEGORIES)
+    return Catalog(t, EXTENDED_EDGES, CATEGORIES, derived=("code_type", "calendar", "partsupp", "brand", "event_user", "source_site", "doc_benchmark"))

@@ -116,3 +116,21 @@ def test_paths_have_no_silent_cap():
         assert f(g)[0, 9] > 0 and not f(g).truncated
         with pytest.warns(similarity.PathLimit):
             assert f(g, max_len=7)[0, 9] == 0
+
+
+def test_layouts_of_a_catalog_profile_agree(spark):
+    r = spark.createDataFrame([(1, 1, "x", {"k": 1}, -0.0), (2, 1, None, {"k": 1}, 0.0), (2, 2, "y", None, float("nan")), (None, 2, "y", {"k": 2}, float("nan"))], "a int, b int, c string, m map<string,int>, d double")
+    t = spark.createDataFrame([(1, 1, "x"), (2, 2, "z"), (2, 2, None)], "a long, b long, c string")
+    none = spark.createDataFrame([], "a int, day date")
+    edges = (JoinEdge("one", "R", ("a",), "T", ("a",)), JoinEdge("two", "R", ("a", "b"), "T", ("a", "b")), JoinEdge("text", "R", ("c",), "T", ("c",)), JoinEdge("self", "R", ("a",), "R", ("b",)), JoinEdge("empty", "N", ("a",), "R", ("a",)))
+    c = Catalog({"R": r, "T": t, "N": none}, edges)
+
+    def rounded(df, *keys):
+        return {tuple(x[k] for k in keys): tuple(None if v is None else round(float(v), 9) for k, v in x.asDict().items() if k not in keys and not isinstance(v, str)) for x in df.collect()}
+
+    for nulls in ("value", "skip"):
+        one, two = (rounded(profile.entropies(c, nulls=nulls, layout=x), "table", "attr") for x in ("one_pass", "per_column"))
+        assert one == two and one["N", "a"][0] is None and len(one) == 10
+    one, two = (rounded(profile.edge_stats(c, x), "edge_id") for x in ("one_pass", "per_edge"))
+    assert {k: v for k, v in one.items() if k != ("empty",)} == {k: v for k, v in two.items() if k != ("empty",)}
+    assert one["empty",][4:7] == (0, 0, 0)
