@@ -4,9 +4,11 @@ from __future__ import annotations
 
 import json
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..operators import clustering, similarity
 from ..operators.graph import Graph, measure
@@ -87,21 +89,27 @@ def cluster_view(catalog: Catalog, summary: Summary, center: str, columns: int =
     return out
 
 
+def candidates(catalog: Catalog, min_match: float = 0.9, modulus: int = 1) -> DataFrame:
+    """Proposed edges (a, b, containment): pairs of columns of different tables and one family of types, where at least
+    `min_match` of the distinct values of a are values of b; never added by themselves.
+
+    The distinct values of all columns lie in one table with a column tag, which is joined with itself on the value once. modulus > 1
+    keeps the values of one residue of their hash, the same on both sides, so that the estimate has no bias.
+    """
+    parts = []
+    for t, df in catalog.tables.items():
+        for c, kind in df.dtypes:
+            if kind in ("int", "bigint", "string") and c not in ("text", "html", "props"):
+                parts.append(df.select(F.lit(t).alias("t"), F.lit(f"{t}.{c}").alias("c"), F.lit("string" if kind == "string" else "number").alias("f"), F.col(f"`{c}`").cast("string").alias("v")).where("v IS NOT NULL"))
+    values = reduce(DataFrame.unionByName, parts).distinct()
+    if modulus > 1:
+        values = values.where(F.pmod(F.xxhash64("v"), F.lit(modulus)) == 0)
+    # of each value the columns that have it: their number is that of the catalog's columns at most
+    holders = values.groupBy("f", "v").agg(F.collect_list(F.struct("t", "c")).alias("own"))
+    pairs = holders.select(F.explode("own").alias("x"), "own").select("x", F.explode("own").alias("y")).where("x.t <> y.t").groupBy(F.col("x.c").alias("a"), F.col("y.c").alias("b")).agg(F.count(F.lit(1)).alias("both"))
+    size = values.groupBy(F.col("c").alias("a")).agg(F.count(F.lit(1)).alias("n"))
+    return pairs.join(F.broadcast(size), "a").where(F.col("both") >= min_match * F.col("n")).select("a", "b", (F.col("both") / F.col("n")).alias("containment"))
+
+
 def discover(catalog: Catalog, min_match: float = 0.9, modulus: int = 1) -> list[tuple[str, str, float]]:
-    """Proposed edges: (column, column, containment) of pairs of one type whose sampled values are contained; never added by themselves."""
-    from pyspark.sql import functions as F
-
-    cols = [(t, c, kind) for t, df in catalog.tables.items() for c, kind in df.dtypes if kind in ("int", "bigint", "string") and c not in ("text", "html", "props")]
-    values = {}
-    for t, c, _ in cols:
-        v = catalog.tables[t].select(F.col(c).cast("string").alias("v")).dropna().distinct()
-        values[t, c] = v.where(F.pmod(F.xxhash64("v"), F.lit(modulus)) == 0) if modulus > 1 else v
-    out = []
-    family = lambda k: "string" if k == "string" else "number"
-    for t, c, k in cols:
-        for u, d, m in cols:
-            if t != u and family(k) == family(m):
-                r = values[t, c].join(values[u, d].withColumn("m", F.lit(1)), "v", "left").agg(F.count(F.lit(1)), F.count("m")).first()
-                if r[0] and r[1] / r[0] >= min_match:
-                    out.append((f"{t}.{c}", f"{u}.{d}", r[1] / r[0]))
-    return sorted(out)
+    return sorted(tuple(r) for r in candidates(catalog, min_match, modulus).collect())

@@ -121,6 +121,10 @@ CATEGORIES = {t: c for c, ts in {
     "Content": "documents labels embeddings pages benchmark doc_benchmark conversations source_site", "Dimension": "region nation code_type calendar"}.items() for t in ts.split()}
 
 
+def derived_partsupp(lineitem: DataFrame) -> DataFrame:
+    return lineitem.groupBy(F.col("l_partkey").alias("ps_partkey"), F.col("l_suppkey").alias("ps_suppkey")).agg(F.count(F.lit(1)).alias("ps_lines"))
+
+
 #: The most items of one or two words that `containing` compares with every text.
 FEW = 1000
 
@@ -173,7 +177,7 @@ def extended(spark: SparkSession, sf_dir: str) -> Catalog:
         "shipment_history": t["lineitem"].select(F.col("l_orderkey").alias("sh_orderkey"), F.col("l_shipdate").alias("sh_shipdate")),
         "code_type": code.distinct(),
         "calendar": spark.sql("SELECT CAST(d AS TIMESTAMP_NTZ) cal_day, month(d) cal_month, year(d) cal_year FROM (SELECT explode(sequence(DATE'1970-01-01', DATE'2037-12-31')) d)"),
-        "partsupp": t["lineitem"].groupBy(F.col("l_partkey").alias("ps_partkey"), F.col("l_suppkey").alias("ps_suppkey")).agg(F.count(F.lit(1)).alias("ps_lines")),
+        "partsupp": derived_partsupp(t["lineitem"]),
         "brand": t["part"].groupBy(F.col("p_brand").alias("b_brand")).agg(F.count(F.lit(1)).alias("b_parts")),
         "account": t["customer"].select(F.col("c_custkey").alias("ac_custkey"), F.col("c_acctbal").alias("ac_acctbal"), F.col("c_mktsegment").alias("ac_segment")),
         "event_user": t["events"].groupBy(F.col("user_id").alias("eu_user_id")).agg(F.min("ts").alias("eu_first"), F.count(F.lit(1)).alias("eu_events")),
