@@ -373,9 +373,7 @@ def _scaling(spark, sf_dir, seconds: float = 3.0) -> DataFrame:
     for n in (32, 64, 128, 256, 512, 1024, 2048):
         g = random_graph(n)
         if n <= 256:
-            rows.append((n, "strength", metrics.timed(lambda g=g: similarity.strength(g))[1] * 1000 / n**2, n * n))
-        if n <= 1024:
-            rows.append((n, "proximity", metrics.timed(lambda g=g: similarity.proximity(g))[1] * 1000 / n**2, n * n))
+            rows += [(n, what, metrics.timed(lambda f=f, g=g: f(g))[1] * 1000 / n**2, n * n) for what, f in (("strength", similarity.strength), ("proximity", similarity.proximity))]
         score = importance.naive(g, "content")
         rows.append((n, "summary_total", metrics.timed(lambda g=g, score=score: clustering.lazy_k_center(score, lambda c, g=g: 1 - similarity.strengths_from(g, c)[0], 8, g.names))[1] * 1000, 8 * n))
     for n in (8, 16, 24, 32, 48, 64):
