@@ -27,4 +27,34 @@ SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text |
 FROM t GROUP BY conv_id
 """
 
-SQL = {"op2_pivot_search": _PIVOT, "op4_repeated_passages": _PASSAGES, "op6_chat_format": _CHAT}
+_LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+#: op1: full sets, their pairs by shared shingles, and what can be reached over links.
+_NEAR = f"""
+WITH RECURSIVE split AS (SELECT doc_id, list_filter(string_split_regex({_LOWER}, '[\\x20\\x09-\\x0D]+'), lambda w: w <> '') AS w FROM documents),
+sets AS MATERIALIZED (SELECT DISTINCT doc_id, md5(array_to_string(w[p:p + least(5, len(w)) - 1], ' ')) AS k FROM (SELECT doc_id, w, unnest(range(1, len(w) - least(5, len(w)) + 2)) AS p FROM split WHERE len(w) > 0)),
+size AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM sets GROUP BY doc_id),
+met AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS i FROM sets a JOIN sets b USING (k) WHERE a.doc_id < b.doc_id GROUP BY ALL),
+half AS MATERIALIZED (SELECT x, y FROM met JOIN size p ON p.doc_id = x JOIN size q ON q.doc_id = y WHERE 100 * i >= 85 * (p.n + q.n - i)),
+link AS MATERIALIZED (SELECT x, y FROM half UNION ALL SELECT y, x FROM half),
+reach AS (SELECT x, y FROM link UNION SELECT r.x, l.y FROM reach r JOIN link l ON r.y = l.x),
+lowest AS (SELECT x, min(y) AS c FROM reach GROUP BY x)
+SELECT d.doc_id, coalesce(n, 0) AS n_shingles, least(d.doc_id, coalesce(c, d.doc_id)) AS component_id, d.doc_id <= coalesce(c, d.doc_id) AS kept
+FROM documents d LEFT JOIN size s ON s.doc_id = d.doc_id LEFT JOIN lowest l ON l.x = d.doc_id
+"""
+
+#: op9: windows of items and documents as joined words; the longest match from runs on one diagonal.
+_HITS = f"""
+WITH docs AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all({_LOWER}, '[0-9a-z\\x{{80}}-\\x{{10FFFF}}]+') AS w FROM documents),
+items AS (SELECT row_number() OVER () AS i, CAST(item_id AS VARCHAR) AS item, regexp_extract_all({_LOWER}, '[0-9a-z\\x{{80}}-\\x{{10FFFF}}]+') AS w FROM benchmark),
+asked AS MATERIALIZED (SELECT i, item, spot, size, array_to_string(w[spot:spot + size - 1], ' ') AS k FROM (SELECT i, item, w, least(10, len(w)) AS size, unnest(range(1, len(w) - least(10, len(w)) + 2)) AS spot FROM items WHERE len(w) > 0)),
+given AS (SELECT r, p, size, array_to_string(w[p:p + size - 1], ' ') AS k FROM (SELECT r, w, size, unnest(range(1, len(w) - size + 2)) AS p FROM docs, (SELECT DISTINCT size FROM asked) WHERE len(w) >= size)),
+hits AS MATERIALIZED (SELECT r, p, size, i, item, p - spot AS diagonal FROM given JOIN asked USING (size, k)),
+covered AS (SELECT r, count(DISTINCT q) AS n FROM (SELECT r, unnest(range(p, p + size)) AS q FROM hits) GROUP BY r),
+found AS (SELECT r, count(DISTINCT item) AS n, string_agg(DISTINCT item, ',' ORDER BY item) AS l FROM hits GROUP BY r),
+run AS (SELECT r, max(p) + any_value(size) - min(p) AS n FROM (SELECT *, p - row_number() OVER (PARTITION BY r, i, diagonal ORDER BY p) AS g FROM hits) GROUP BY r, i, diagonal, g)
+SELECT doc_id, len(w) AS n_words, coalesce(c.n, 0) AS n_hit, coalesce(f.n, 0) AS n_items, sha256(coalesce(l, '')) AS items_sha256, coalesce(c.n, 0) > 0 AS contaminated, CAST(coalesce(m.n, 0) AS BIGINT) AS longest
+FROM docs LEFT JOIN covered c USING (r) LEFT JOIN found f USING (r) LEFT JOIN (SELECT r, max(n) AS n FROM run GROUP BY r) m USING (r)
+"""
+
+SQL = {"op1_bbit_minhash": _NEAR, "op9_decontaminate": _HITS, "op2_pivot_search": _PIVOT, "op4_repeated_passages": _PASSAGES, "op6_chat_format": _CHAT}
