@@ -50,10 +50,11 @@ LOWER[65:91] += 32
 
 
 _POWERS: dict[int, np.ndarray] = {}
+KEPT = (1 << 20) + 1
 
 
 def powers(base: int, n: int) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64, by doubling; those for one slice of text are kept."""
+    """base**0 .. base**(n-1) modulo 2**64, by doubling; short ones are kept."""
     if n <= len(_POWERS.get(base, ())):
         return _POWERS[base][:n]
     out = np.ones(max(n, 1), dtype=_U)
@@ -62,7 +63,7 @@ def powers(base: int, n: int) -> np.ndarray:
         more = min(have, n - have)
         out[have : have + more] = out[:more] * _U(pow(base, have, 2**64))
         have += more
-    if n <= SLICE_BYTES + 1:
+    if n <= KEPT:
         _POWERS[base] = out
     return out[:n]
 

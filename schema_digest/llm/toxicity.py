@@ -36,7 +36,9 @@ from .kernels import ALNUM_WORDS, BYTE_VALUES, INVERSE, LOWER, STEP, buffers, mi
 
 PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 512, 2048, 15, 64
 #: Blocks that a query evaluates before it compares bounds, buckets for the terms of no example, and queries and terms at once.
-AHEAD, OTHERS, QUERIES, AT_ONCE = 2, 1 << 17, 128, 1 << 17
+AHEAD, OTHERS, QUERIES, AT_ONCE = 2, 1 << 17, 64, 1 << 15
+#: Bytes of text at a time: a term takes many more in numbers.
+TEXT = 1 << 20
 TERM_BITS, ROWS = 52, 4096
 #: The sizes in bytes of word beginnings.
 STEMS = (4, 5, 6, 7, 8)
@@ -98,7 +100,7 @@ def examples(docs: DataFrame, labels: DataFrame, per_class: int) -> tuple[list,
 
 def _reduce(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     schema = pa.schema([("example_id", pa.int64()), ("example_label", pa.int32()), ("terms", pa.binary()), ("tf", pa.binary())])
-    for b in slices(batches):
+    for b in slices(batches, most=TEXT):
         hashes, count, first = of_rows(b.column(2))
         own = list(zip(first[:-1], first[1:], strict=True))
         yield batch(schema, b.column(0), b.column(1), [hashes[i:j].tobytes() for i, j in own], [count[i:j].astype(np.int32).tobytes() for i, j in own])
@@ -294,7 +296,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, terms: i
 
     def frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n, df = 0, np.zeros(len(vocabulary) + OTHERS, np.int64)
-        for b in slices(batches):
+        for b in slices(batches, most=TEXT):
             hashes, _, first = of_rows(b.column(0))
             at = vocabulary.match(hashes)
             df[: len(vocabulary)] += np.bincount(at[at >= 0], minlength=len(vocabulary))
@@ -320,7 +322,7 @@ def score(docs: DataFrame, index: Index, keep: list[str] | None = None) -> DataF
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("row", pa.null()), ("score", pa.float64()), ("examples", pa.list_(pa.int64())), ("cosines", pa.list_(pa.float64()))])
-        for b in slices(batches):
+        for b in slices(batches, most=TEXT):
             out = index.score(*of_rows(b.column(1)))
             yield batch(schema, b.column(0), *[[o[j] for o in out] for j in range(3)])
 
