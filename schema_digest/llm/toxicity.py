@@ -34,11 +34,11 @@ from pyspark.sql import functions as F
 from .frames import batch, carried, with_row
 from .kernels import ALNUM_WORDS, BYTE_VALUES, INVERSE, LOWER, STEP, buffers, mix, powers, slices, words
 
-PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 512, 2048, 15, 64
+PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 512, 1024, 15, 64
 #: Blocks that a query evaluates before it compares bounds, buckets for the terms of no example, and queries and terms at once.
-AHEAD, OTHERS, QUERIES, AT_ONCE = 2, 1 << 17, 64, 1 << 15
+AHEAD, OTHERS, QUERIES, AT_ONCE = 2, 1 << 17, 32, 1 << 14
 #: Bytes of text at a time: a term takes many more in numbers.
-TEXT = 1 << 20
+TEXT = 1 << 19
 TERM_BITS, ROWS = 52, 4096
 #: The sizes in bytes of word beginnings.
 STEMS = (4, 5, 6, 7, 8)
