@@ -33,8 +33,12 @@ def runs(grams: np.ndarray, start: np.ndarray, row: np.ndarray, span: int) -> tu
     return start[lead], np.diff(np.append(lead, len(start))), row[lead], least[lead]
 
 
+#: Runs overlap, so what they send is larger than the texts; of zstandard's levels this one costs about a second more for 10 MB of text than the first.
+LEVEL = 6
+
+
 def pack(*arrays: np.ndarray) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(pickle.dumps(arrays, protocol=5))
+    return zstandard.ZstdCompressor(level=LEVEL).compress(pickle.dumps(arrays, protocol=5))
 
 
 def unpack(blob: bytes) -> tuple[np.ndarray, ...]:
