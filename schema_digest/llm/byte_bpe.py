@@ -28,6 +28,8 @@ from .kernels import slices
 #: The pre-tokenisation pattern of byte-level BPE; a fixed value.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 STORE = 400_000
+#: Words of more characters are merged again each time, so that what is stored has a bound in bytes.
+LONGEST = 64
 
 
 def byte_letters() -> dict[str, int]:
@@ -121,11 +123,16 @@ class Coder:
         if len(self.seen) > STORE or not self.seen:
             self.seen = {t: int(i).to_bytes(4, "little") for t, i in self.special.items()}
         fresh = list(set().union(*parts) - self.seen.keys())
+        long = set()
         for k in range(0, len(fresh), 50_000):
             some = fresh[k : k + 50_000]
             self.seen.update(zip(some, self.merge([w.encode() for w in some]), strict=True))
+            long.update(w for w in some if len(w) > LONGEST)
         get = self.seen.__getitem__
-        return [b"".join(map(get, p)) for p in parts]
+        out = [b"".join(map(get, p)) for p in parts]
+        for w in long:
+            del self.seen[w]
+        return out
 
     def decode(self, rows: list[bytes]) -> list[str]:
         ids = np.frombuffer(b"".join(rows), "<u4").astype(np.int64)

@@ -9,7 +9,7 @@ own test (digits, checksum, parts); spans of the patterns always stay.
 Plan: one pass, no shuffle; the weights go out with the task.
 
 Defined cases: a null text is empty and has no spans; offsets are code points, end exclusive; the time of every
-pattern is linear in the text, however long its runs of digits.
+pattern is linear in the text, however long its runs of digits; added addresses with no word between them can be one span.
 """
 
 from __future__ import annotations

@@ -57,4 +57,19 @@ SELECT doc_id, len(w) AS n_words, coalesce(c.n, 0) AS n_hit, coalesce(f.n, 0) AS
 FROM docs LEFT JOIN covered c USING (r) LEFT JOIN found f USING (r) LEFT JOIN (SELECT r, max(n) AS n FROM run GROUP BY r) m USING (r)
 """
 
-SQL = {"op1_bbit_minhash": _NEAR, "op9_decontaminate": _HITS, "op2_pivot_search": _PIVOT, "op4_repeated_passages": _PASSAGES, "op6_chat_format": _CHAT}
+#: op7: every window of 400 bytes, as hexadecimal digits from pieces of 512 starts; runs of windows that start elsewhere too, and what is left around them.
+_BYTES = """
+WITH docs AS MATERIALIZED (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+pieces AS (SELECT r, 512 * c AS base, substr(x, 1024 * c + 1, 1822) AS y FROM (SELECT r, x, unnest(range(0, (len(x) // 2 + 511) // 512)) AS c FROM docs)),
+windows AS MATERIALIZED (SELECT r, base + q AS p, md5_number(substr(y, 2 * q + 1, 800)) AS h FROM (SELECT r, base, y, unnest(range(0, least(512, len(y) // 2 - 399))) AS q FROM pieces WHERE len(y) >= 800)),
+hits AS (SELECT r, p FROM windows WHERE h IN (SELECT h FROM windows GROUP BY h HAVING count(*) > 1)),
+runs AS (SELECT r, p, sum(fresh) OVER (PARTITION BY r ORDER BY p) AS g FROM (SELECT r, p, CASE WHEN p > lag(p) OVER (PARTITION BY r ORDER BY p) + 400 THEN 1 ELSE 0 END AS fresh FROM hits)),
+spans AS (SELECT r, min(p) AS s, max(p) + 400 AS e FROM runs GROUP BY r, g),
+around AS (SELECT r, s, e, coalesce(lag(e) OVER (PARTITION BY r ORDER BY s), 0) AS f FROM spans),
+kept AS (SELECT r, count(*) AS n, sum(e - s) AS gone, string_agg(substr(x, 2 * f + 1, 2 * (s - f)), '' ORDER BY s) || any_value(substr(x, 2 * z + 1)) AS k
+  FROM around JOIN docs USING (r) JOIN (SELECT r, max(e) AS z FROM spans GROUP BY r) USING (r) GROUP BY r)
+SELECT doc_id, CAST(len(x) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(gone, 0) AS BIGINT) AS n_removed, coalesce(n, 0) AS n_spans, sha256(unhex(coalesce(k, x))) AS kept_sha256
+FROM docs LEFT JOIN kept USING (r)
+"""
+
+SQL = {"op7_run_length_index": _BYTES, "op1_bbit_minhash": _NEAR, "op9_decontaminate": _HITS, "op2_pivot_search": _PIVOT, "op4_repeated_passages": _PASSAGES, "op6_chat_format": _CHAT}
