@@ -43,10 +43,10 @@ def edge_counts(events: DataFrame, customers: DataFrame) -> DataFrame:
 
 
 def run_profile(counts: DataFrame, sink: str, checkpoint: str):
-    """Writes each batch's updated counts; the last row of a value is its count. Returns the finished query."""
+    """Writes each batch's updated counts to a folder of its own, so that a batch that is replayed replaces itself; the last row of a value is its count. Returns the finished query."""
 
     def merge(batch: DataFrame, number: int) -> None:
-        batch.withColumn("batch", F.lit(number)).write.mode("append").parquet(sink)
+        batch.write.mode("overwrite").parquet(f"{sink}/batch={number}")
 
     query = counts.writeStream.outputMode("update").foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
