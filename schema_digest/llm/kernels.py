@@ -10,6 +10,7 @@ All hashes are 64-bit and depend on content only, never on the session, so that
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -81,8 +82,16 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return flat, offsets - offsets[0]
 
 
+def give_back() -> None:
+    """Returns what was freed to the system, where the C library can; a worker that is used again else keeps the most that any task took."""
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Batches of at most `most` bytes of text, or of one row."""
+    give_back()
     for batch in batches:
         at, n = 0, batch.num_rows
         _, offsets = buffers(batch.column(batch.schema.get_field_index(text)))
