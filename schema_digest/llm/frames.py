@@ -43,12 +43,16 @@ def shards_for(df: DataFrame, shard_bytes: int, text: str = "text") -> int:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the cluster names for checkpoints; only where none is set, as in tests, a temporary one."""
+    """The folder that the cluster names for checkpoints; only in local mode, where there is but one machine, a temporary one."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
     current = spark.sparkContext._jsc.sc().getCheckpointDir()
-    return current.get() if current.isDefined() else os.path.join(tempfile.gettempdir(), "schema_digest_shared")
+    if current.isDefined():
+        return current.get()
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    return os.path.join(tempfile.gettempdir(), "schema_digest_shared")
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
