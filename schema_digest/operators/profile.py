@@ -105,17 +105,49 @@ def entropies(catalog: Catalog, method: str = "exact", modulus: int = 16, nulls:
             elif method != "exact" or layout == "per_column":
                 out.append(attribute(t, name, (c,), nulls, 1 if method == "exact" else modulus))
             else:
-                value = groupable(t, c)
-                parts[f"p{len(parts)}"] = (name, c, (t, [F.to_json(F.array_sort(F.map_entries(value))) if dict(t.dtypes)[c].startswith("map") else value], F.col(f"`{c}`").isNotNull()))
+                parts[f"p{len(parts)}"] = (name, c, _part(t, c))
     if parts:
-        rows = _fingerprinted({i: x for i, (_, _, x) in parts.items()})
-        counts = (rows.where("ok") if nulls == "skip" else rows).groupBy("id", "a", "b", "ok").agg(F.count(F.lit(1)).alias("c"))
-        stats = counts.groupBy("id").agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("ndv"), F.max("c").alias("max_cnt"), entropy_of_counts(F.col("c")).alias("entropy"))
-        named = rows.sparkSession.createDataFrame([(i, t, c) for i, (t, c, _) in parts.items()], "id string, table string, attr string")
-        out.append(F.broadcast(named).join(stats, "id", "left").select("table", "attr", "n", F.coalesce("ndv", F.lit(0)).alias("ndv"), "max_cnt", "entropy"))
+        counts, named = _counted(parts, nulls)
+        out.append(F.broadcast(named).join(_summed(counts, "id"), "id", "left").select("table", "attr", "n", F.coalesce("ndv", F.lit(0)).alias("ndv"), "max_cnt", "entropy"))
     return union(out)
 
 
+def _part(t: DataFrame, c: str) -> tuple[DataFrame, list[Column], Column]:
+    value = groupable(t, c)
+    return t, [F.to_json(F.array_sort(F.map_entries(value))) if dict(t.dtypes)[c].startswith("map") else value], F.col(f"`{c}`").isNotNull()
+
+
+def _counted(parts: dict, nulls: str) -> tuple[DataFrame, DataFrame]:
+    """(id, a, b, ok, c) of the values of all parts, and (id, table, attr) of their names."""
+    rows = _fingerprinted({i: x for i, (_, _, x) in parts.items()})
+    counts = (rows.where("ok") if nulls == "skip" else rows).groupBy("id", "a", "b", "ok").agg(F.count(F.lit(1)).alias("c"))
+    return counts, rows.sparkSession.createDataFrame([(i, t, c) for i, (t, c, _) in parts.items()], "id string, table string, attr string")
+
+
+def _summed(counts: DataFrame, *keys: str) -> DataFrame:
+    return counts.groupBy(*keys).agg(F.sum("c").alias("n"), F.count(F.lit(1)).alias("ndv"), F.max("c").alias("max_cnt"), entropy_of_counts(F.col("c")).alias("entropy"))
+
+
+def value_counts(catalog: Catalog, nulls: str = "value") -> DataFrame:
+    """(table, attr, a, b, ok, c): how often each value, as a 128-bit fingerprint, is in each attribute; what a store keeps.
+
+    Counts of disjoint parts of a table add up, so new rows need no second look at the old ones.
+    """
+    attrs = [(name, c, t) for name, t in catalog.tables.items() for c in t.columns]
+    counts, named = _counted({f"p{i}": (name, c, _part(t, c)) for i, (name, c, t) in enumerate(attrs)}, nulls)
+    return counts.join(F.broadcast(named), "id").select("table", "attr", "a", "b", "ok", "c")
+
+
+def merged_counts(counts: DataFrame) -> DataFrame:
+    """One row for each value of counts of several parts."""
+    return counts.groupBy("table", "attr", "a", "b", "ok").agg(F.sum("c").alias("c"))
+
+
+def entropies_of(counts: DataFrame) -> DataFrame:
+    """The same numbers as `entropies`, of merged counts; an attribute without rows has no row."""
+    return _summed(counts, "table", "attr")
+
+
 def joint_entropy(df: DataFrame, columns, table: str = "", nulls: str = "value") -> DataFrame:
     return attribute(df, table, tuple(columns), nulls)
 

@@ -42,12 +42,22 @@ def edge_counts(events: DataFrame, customers: DataFrame) -> DataFrame:
     return events.join(customers.select(F.col("c_custkey").alias("user_id")), "user_id").groupBy().agg(F.count(F.lit(1)).alias("j"))
 
 
-def run_profile(counts: DataFrame, sink: str, checkpoint: str):
-    """Writes each batch's updated counts to a folder of its own, so that a batch that is replayed replaces itself; the last row of a value is its count. Returns the finished query."""
+def drift(counts: DataFrame, usual: float, most: float) -> DataFrame:
+    """Of windowed counts (a batch of closed windows) those windows whose entropy is more than `most` away from the usual one."""
+    return windowed_entropy(counts).where(F.abs(F.col("entropy") - usual) > most)
+
+
+def run_alarms(counts: DataFrame, usual: float, most: float, sink: str, checkpoint: str):
+    """Writes the windows that drift, each once: all counts of a window come in the one batch in which the watermark passes its end."""
+    return run_profile(counts, sink, checkpoint, "append", lambda batch: drift(batch, usual, most))
+
+
+def run_profile(counts: DataFrame, sink: str, checkpoint: str, mode: str = "update", then=lambda batch: batch):
+    """Writes each batch's rows to a folder of its own, so that a batch that is replayed replaces itself; with updates the last row of a value is its count. Returns the finished query."""
 
     def merge(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{sink}/batch={number}")
+        then(batch).write.mode("overwrite").parquet(f"{sink}/batch={number}")
 
-    query = counts.writeStream.outputMode("update").foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query = counts.writeStream.outputMode(mode).foreachBatch(merge).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
     return query

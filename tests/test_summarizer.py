@@ -134,3 +134,103 @@ def test_layouts_of_a_catalog_profile_agree(spark):
     one, two = (rounded(profile.edge_stats(c, x), "edge_id") for x in ("one_pass", "per_edge"))
     assert {k: v for k, v in one.items() if k != ("empty",)} == {k: v for k, v in two.items() if k != ("empty",)}
     assert one["empty",][4:7] == (0, 0, 0)
+
+
+def test_stored_counts_of_parts_add_up(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from schema_digest.sources import store
+
+    tables = {t: spark.read.parquet(f"{SF}/{t}.parquet") for t in ("orders", "customer", "events")}
+    path = str(tmp_path / "counts")
+    for i in range(3):
+        store.save_part(Catalog({t: df.where(F.pmod(F.hash(df.columns[0]), F.lit(3)) == i) for t, df in tables.items()}, ()), path, str(i))
+    store.save_part(Catalog({t: df.where(F.pmod(F.hash(df.columns[0]), F.lit(3)) == 0) for t, df in tables.items()}, ()), path, "0")  # again
+    store.compact(spark, path, str(tmp_path / "one"))
+
+    def rows(df):
+        return {(r["table"], r["attr"]): (r["n"], r["ndv"], r["max_cnt"], round(r["entropy"], 9)) for r in df.collect()}
+
+    whole = rows(profile.entropies(Catalog(tables, ())))
+    assert rows(store.load_entropies(spark, path)) == whole == rows(store.load_entropies(spark, str(tmp_path / "one")))
+    content = profile.information_content(store.load_entropies(spark, path))
+    assert {r["table"] for r in content.collect()} == set(tables)
+
+
+@pytest.fixture
+def streamed(spark, tmp_path):
+    """The events as one file, so that no row is late, and a function that runs a stream of them and reads what it wrote."""
+    from schema_digest.streaming import profiles
+
+    events = spark.read.parquet(f"{SF}/events.parquet")
+    events.union(events.limit(50)).coalesce(1).write.parquet(str(tmp_path / "in"))
+
+    def run(make, mode="append", runner=profiles.run_profile, **more):
+        out = str(tmp_path / make.__name__)
+        runner(make(profiles.event_stream(spark, str(tmp_path / "in"), events.schema)), sink=out, checkpoint=out + "_cp", **({"mode": mode} if runner is profiles.run_profile else {}), **more)
+        return spark.read.parquet(out)
+
+    return run, spark.read.parquet(str(tmp_path / "in"))
+
+
+def closed(events, end):
+    """The time that the watermark reaches, and the rows of a frame that end by then."""
+    from pyspark.sql import functions as F
+
+    last = events.agg(F.max(F.col("ts").cast("timestamp")) - F.expr("INTERVAL 10 MINUTES")).first()[0]
+    return F.col(end) <= F.lit(last)
+
+
+def test_windows_of_a_stream_and_their_drift(spark, streamed):
+    from pyspark.sql import functions as F
+
+    from schema_digest.streaming import profiles
+
+    run, events = streamed
+
+    def hourly(stream):
+        return profiles.windowed_counts(stream, "event_type", "1 day")
+
+    by_batch = events.withColumn("ts", F.col("ts").cast("timestamp")).groupBy(F.window("ts", "1 day"), "event_type").count().where(closed(events, "window.end"))
+    want = {(r[0][0], r[1], r[2]) for r in by_batch.collect()}
+    assert want and {(r[0][0], r[1], r[2]) for r in run(hourly).select("window", "event_type", "count").collect()} == want
+    entropy = {r[0][0]: r[1] for r in profiles.windowed_entropy(by_batch).collect()}
+    usual = float(np.median(list(entropy.values())))
+    most = float(np.quantile([abs(x - usual) for x in entropy.values()], 0.8))
+
+    def alarms(stream):
+        return hourly(stream)
+
+    found = {r[0][0] for r in run(alarms, runner=profiles.run_alarms, usual=usual, most=most).select("window").collect()}
+    assert found == {w for w, x in entropy.items() if abs(x - usual) > most} and 0 < len(found) < len(entropy)
+
+
+def test_sessions_repeats_and_joins_of_a_stream(spark, streamed):
+    from pyspark.sql import functions as F
+
+    from schema_digest.streaming import profiles
+
+    run, events = streamed
+    batch = events.withColumn("ts", F.col("ts").cast("timestamp")).groupBy(F.session_window("ts", "30 minutes"), "user_id").count().where(closed(events, "session_window.end"))
+    assert sorted((r[0][0], r[1], r[2]) for r in run(profiles.sessions).select("session_window", "user_id", "count").collect()) == sorted((r[0][0], r[1], r[2]) for r in batch.collect())
+    once = run(profiles.distinct_events)
+    assert once.count() == events.select("event_id").distinct().count() < events.count()
+    customers = spark.read.parquet(f"{SF}/customer.parquet")
+
+    def joined(stream):
+        return profiles.edge_counts(stream, customers)
+
+    assert run(joined, "complete").agg(F.max("j")).first()[0] == events.join(customers, F.col("user_id") == F.col("c_custkey")).count()
+
+
+def test_summary_from_sql(spark):
+    from pyspark.sql import functions as F
+
+    from schema_digest.functions.sqlapi import path_strength, register_sql
+    from schema_digest.sources import catalog
+
+    register_sql(spark, catalog.commerce(spark, SF))
+    rows = spark.sql("SELECT * FROM schema_summary(3, 'IE', 'strength')").collect()
+    want = summarize_graph(workloads.graph(spark, SF), k=3)
+    assert {r["table"]: r["center"] for r in rows} == want.assignment and spark.table("schema_content").count() == len(want.assignment)
+    assert spark.range(1).select(path_strength(F.array(F.lit(0.5), F.lit(0.5), F.lit(0.1)))).first()[0] == pytest.approx(0.025)
