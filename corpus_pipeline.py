@@ -5,7 +5,7 @@ personal data is replaced by its kind; what is left is encoded as token ids.
 
 Defined cases, by stage; each takes the columns of documents, whatever others there are, and all but the last return them:
 - toxicity: a null or empty text gets the share of the label among examples without terms, or among all, and so stays, unless that is CUT or more.
-- near duplicates: of equal or similar texts, repeated rows included, the row of the smallest doc_id stays; texts without words are linked with nothing and stay.
+- near duplicates: of equal or similar texts the document of the smallest doc_id stays, and if rows share that id all of them; texts without words are linked with nothing and stay.
 - benchmark decontamination: null texts and those without words have no window and stay; without benchmark items all stay.
 - personal data: a null text becomes an empty one; a text without spans is as it was.
 - byte-level BPE: a null or empty text has no tokens and a row.
