@@ -24,7 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
@@ -152,9 +152,9 @@ def confirm(pairs: DataFrame, texts: DataFrame, numerator: int = NUMERATOR, widt
 
 def across(rows: DataFrame, threshold: float, block: int = BLOCK) -> DataFrame:
     """Candidates (a, b) among bucket mates (band, id, size, label, bits, bands) of different labels, from blocks of bounded size."""
-    n = F.count(F.lit(1)).over(Window.partitionBy("band"))
-    blocks = F.ceil(n / F.lit(block)).cast("int")
-    dealt = rows.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    # sizes are counted before the shuffle and joined, which Spark can split where one bucket has many rows
+    sizes = rows.groupBy("band").agg(F.ceil(F.count(F.lit(1)) / F.lit(block)).cast("int").alias("blocks"))
+    dealt = rows.join(sizes, "band").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") <= F.col("other")).alias("first"), (F.col("own") >= F.col("other")).alias("second"), "id", "size", "label", "bits", "bands")
     cut = least_estimate(threshold)
 
@@ -191,8 +191,8 @@ def classes(docs: DataFrame, numerator: int = NUMERATOR, width: int = WIDTH) ->
     # one row of each class
     rep = usable.join(chosen.select(F.col("rep").alias("doc_id"), *key), ["doc_id", *key], "left_semi").dropDuplicates(["doc_id", *key])
     banded = rep.select(F.explode("bands").alias("band"), F.col("doc_id").alias("id"))
-    mates = Window.partitionBy("band")
-    shared = checkpointed(banded.withColumn("hub", F.min("id").over(mates)).withColumn("n", F.count(F.lit(1)).over(mates)).where("n > 1").select("band", "id", "hub"))
+    heads = banded.groupBy("band").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "hub")
+    shared = checkpointed(banded.join(heads, "band").select("band", "id", "hub"))
     bits = rep.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("size"), "bits", "bands").join(shared.select("id").distinct(), "id", "left_semi")
     texts = checkpointed(docs.join(shared.select(F.col("id").alias("doc_id")).distinct(), "doc_id", "left_semi"))
     threshold = numerator / 100
@@ -214,7 +214,8 @@ def classes(docs: DataFrame, numerator: int = NUMERATOR, width: int = WIDTH) ->
 
     # buckets that still hold several components
     known = shared.join(label.withColumnRenamed("node", "id"), "id", "left").select("band", "id", F.coalesce("component", "id").alias("label"))
-    mixed = known.withColumn("lo", F.min("label").over(mates)).withColumn("hi", F.max("label").over(mates)).withColumn("m", F.count(F.lit(1)).over(mates)).where("lo < hi AND m > 2").select("band", "id", "label")
+    spread = known.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("m")).where("lo < hi AND m > 2").select("band")
+    mixed = known.join(spread, "band").select("band", "id", "label")
     rest = across(mixed.join(bits, "id").select("band", "id", "size", "label", "bits", "bands"), threshold).join(stars, ["a", "b"], "left_anti")
     rest = checkpointed(rest)
     if not rest.isEmpty():
