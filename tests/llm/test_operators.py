@@ -81,6 +81,24 @@ def test_run_length_index(spark, docs):
     assert got == want
 
 
+def test_run_length_index_takes_passages_by_bytes(spark):
+    """Passages of 51 to 80 words in two documents each: those of 400 bytes go from both, shorter ones stay, and so do documents without any."""
+    rng = np.random.default_rng(7)
+    letters = lambda n: rng.integers(97, 123, n).astype(np.uint8).tobytes().decode()
+    prose = lambda n: " ".join(letters(int(k)) for k in rng.integers(2, 9, n))
+    rows, want = [(0, prose(300)), (1, prose(300))], {0: 0, 1: 0}
+    for words in (51, 60, 70, 80):
+        for size in (330, 399, 400, 401, 450):
+            each, more = divmod(size - words + 1, words)
+            passage = " ".join(letters(each + (i < more)) for i in range(words))
+            assert len(passage) == size
+            for space in " \n":
+                want[len(rows)] = size if size >= 400 else 0
+                rows.append((len(rows), prose(40) + space + passage + space + prose(40)))
+    got = run_length_index.deduplicated(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["n_removed"] for r in got} == want
+
+
 def test_suffix_order_and_statistics():
     rng = np.random.default_rng(1)
     text = np.concatenate([rng.integers(97, 99, 200), [255], np.full(60, 97), [255]]).astype(np.uint8)
