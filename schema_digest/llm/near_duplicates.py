@@ -188,12 +188,13 @@ def classes(docs: DataFrame, numerator: int = NUMERATOR, width: int = WIDTH) ->
     key = ["n_shingles", "set_a", "set_b"]
     chosen = usable.groupBy(*key).agg(F.min("doc_id").alias("rep"))
     members = own.select("doc_id", *key).join(chosen, key, "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"))
-    # one row of each class
-    rep = usable.join(chosen.select(F.col("rep").alias("doc_id"), *key), ["doc_id", *key], "left_semi").dropDuplicates(["doc_id", *key])
+    # one row of each class; equal sets have equal bits and bands
+    rep = usable.groupBy(*key).agg(F.min("doc_id").alias("doc_id"), F.first("bits").alias("bits"), F.first("bands").alias("bands"))
     banded = rep.select(F.explode("bands").alias("band"), F.col("doc_id").alias("id"))
     heads = banded.groupBy("band").agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "hub")
     shared = checkpointed(banded.join(heads, "band").select("band", "id", "hub"))
-    bits = rep.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("size"), "bits", "bands").join(shared.select("id").distinct(), "id", "left_semi")
+    # checkpointed as are the stars below: the driver holds the plan of a whole job, in which each use of them counts
+    bits = checkpointed(rep.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("size"), "bits", "bands").join(shared.select("id").distinct(), "id", "left_semi"))
     texts = checkpointed(docs.join(shared.select(F.col("id").alias("doc_id")).distinct(), "doc_id", "left_semi"))
     threshold = numerator / 100
     cut = least_estimate(threshold)
@@ -205,7 +206,7 @@ def classes(docs: DataFrame, numerator: int = NUMERATOR, width: int = WIDTH) ->
             keep = pa.array(similarity(left, right) >= cut if b.num_rows else np.zeros(0, bool))
             yield batch(schema, b.column(0).filter(keep), b.column(1).filter(keep))
 
-    stars = shared.where("hub < id").select(F.col("id").alias("a"), F.col("hub").alias("b")).distinct()
+    stars = checkpointed(shared.where("hub < id").select(F.col("id").alias("a"), F.col("hub").alias("b")).distinct())
     one, two = (bits.select(F.col("id").alias(c), F.col("size").alias(f"size_{c}"), F.col("bits").alias(f"bits_{c}")) for c in "ab")
     fits = 100 * F.least("size_a", "size_b") >= numerator * F.greatest("size_a", "size_b")
     near = stars.join(one, "a").join(two, "b").where(fits).select("a", "b", "bits_a", "bits_b").mapInArrow(close, "a long, b long")

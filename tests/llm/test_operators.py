@@ -2,12 +2,13 @@
 
 import hashlib
 import re
+import uuid
 from collections import Counter
 
 import numpy as np
 import pytest
 
-from schema_digest.llm import byte_bpe, chat_format, decontaminate, license_scan, near_duplicates, pii, pivot_search, repeated_passages, run_length_index, toxicity
+from schema_digest.llm import byte_bpe, chat_format, components, decontaminate, license_scan, near_duplicates, pii, pivot_search, repeated_passages, run_length_index, toxicity
 
 SPACE = re.compile(r"[^\x20\x09-\x0D]+")
 LONG = " ".join(f"w{i % 97}x{i % 89}" for i in range(900))
@@ -49,6 +50,41 @@ def test_near_duplicate_stage_takes_pairs_from_four_fifths_on(spark):
     assert near_duplicates.classes(df).where("kept").count() == 4
 
 
+def jobs_of(spark, run):
+    """What run() returns, and the numbers of Spark jobs and of their stages, those that were skipped included."""
+    context = spark.sparkContext
+    context.setJobGroup(name := uuid.uuid4().hex, "counted")
+    try:
+        out = run()
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+        context.setLocalProperty("spark.job.description", None)
+    seen = context.statusTracker()
+    jobs = seen.getJobIdsForGroup(name)
+    return out, len(jobs), sum(len(seen.getJobInfo(j).stageIds) for j in jobs)
+
+
+def test_components_of_long_chains_and_stars_take_few_jobs(spark):
+    rng = np.random.default_rng(7)
+    links = [(i, i + 1) for i in range(400)] + [(2000 + i, 2000 + (i + 77) % 300) for i in range(300)] + [(900, i) for i in range(500, 530)] + [(1000 + int(x), 1000 + int(y)) for x, y in rng.integers(0, 60, (40, 2))] + [(-3, -3), (2**62, -(2**62)), (5, 4)]
+    root = {n: n for link in links for n in link if link[0] != link[1]}
+    for _ in root:
+        for a, b in links:
+            if a != b:
+                root[a] = root[b] = min(root[a], root[b])
+    df = spark.createDataFrame(links, "a long, b long")
+    for most in (0, 35, components.TAIL):
+        got, jobs, _ = jobs_of(spark, lambda m=most: [tuple(r) for r in components.components(df, m).select("node", "component").collect()])
+        assert len(got) == len(root) and dict(got) == root, most
+        assert jobs <= 150, (most, jobs)
+    assert components.components(df.limit(0)).count() == 0
+
+
+def test_near_duplicates_keep_the_plans_in_the_driver_small(spark, docs):
+    got, jobs, stages = jobs_of(spark, lambda: near_duplicates.remove_near_duplicates(spark, docs, "").count())
+    assert got and stages <= 100, (jobs, stages)
+
+
 def test_repeated_passages(spark, docs):
     words = [(i, SPACE.findall(t or "")) for i, t in TEXTS]
     least = {}
