@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import batch, carried, with_row
-from .kernels import slices
+from .kernels import give_back, slices
 
 #: The pre-tokenisation pattern of byte-level BPE; a fixed value.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -155,7 +155,9 @@ def round_trip(docs: DataFrame, path: str, keep: list[str] | None = None) -> Dat
             ids = coder.encode(b.column(1).to_pylist())
             yield batch(schema, b.column(0), ids, coder.decode(ids))
 
-    return frame.mapInArrow(run, with_row(frame, "ids binary", "decoded string"))
+    out = frame.mapInArrow(run, with_row(frame, "ids binary", "decoded string"))
+    give_back()  # what the model and its pickled form took in the driver
+    return out
 
 
 def vocabulary_path() -> str:

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import batch, carried, with_row
-from .kernels import slices
+from .kernels import give_back, slices
 
 #: The kinds in the order in which spans of one start are listed.
 KINDS = ("email", "ip", "card", "phone")
@@ -345,7 +345,9 @@ def find(docs: DataFrame, keep: list[str] | None = None, field: Field | None = N
             shown = [masked(t, s) for t, s in zip(texts, found, strict=True)] if redact else [None] * len(texts)
             yield batch(schema, b.column(0), [[dict(zip(("kind", "start", "end", "base"), s, strict=True)) for s in f] for f in found], shown)
 
-    return frame.mapInArrow(run, with_row(frame, "spans array<struct<kind: string, start: long, end: long, base: boolean>>", "redacted string"))
+    out = frame.mapInArrow(run, with_row(frame, "spans array<struct<kind: string, start: long, end: long, base: boolean>>", "redacted string"))
+    give_back()  # what the model and its pickled form took in the driver
+    return out
 
 
 def masked(text: str, spans: list[tuple[str, int, int, bool]]) -> str:

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import batch, carried, with_row
-from .kernels import ALNUM_WORDS, BYTE_VALUES, INVERSE, LOWER, STEP, buffers, mix, powers, slices, words
+from .kernels import ALNUM_WORDS, BYTE_VALUES, INVERSE, LOWER, STEP, buffers, give_back, mix, powers, slices, words
 
 PER_CLASS, TERMS, NEIGHBOURS, BLOCK = 512, 1024, 15, 64
 #: Blocks that a query evaluates before it compares bounds, buckets for the terms of no example, and queries and terms at once.
@@ -313,6 +313,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, terms: i
         df = np.zeros(len(vocabulary) + OTHERS)
         df[term[term >= 0]] = count[term >= 0]
         index.finish(int(count[term < 0].sum()), df[: len(vocabulary)], df[len(vocabulary) :])
+    give_back()
     return index
 
 
@@ -326,7 +327,9 @@ def score(docs: DataFrame, index: Index, keep: list[str] | None = None) -> DataF
             out = index.score(*of_rows(b.column(1)))
             yield batch(schema, b.column(0), *[[o[j] for o in out] for j in range(3)])
 
-    return frame.mapInArrow(run, with_row(frame, "score double", "examples array<long>", "cosines array<double>"))
+    out = frame.mapInArrow(run, with_row(frame, "score double", "examples array<long>", "cosines array<double>"))
+    give_back()  # what the model and its pickled form took in the driver
+    return out
 
 
 def query(spark, sf_dir: str) -> DataFrame:

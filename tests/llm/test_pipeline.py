@@ -2,6 +2,7 @@
 
 import hashlib
 import re
+import sys
 
 import numpy as np
 import pytest
@@ -53,6 +54,14 @@ def test_stages_keep_the_columns_and_take_empty_tables(spark, sf_dir):
             assert out.columns == docs.columns and out.dtypes == docs.dtypes, name
 
 
+@pytest.mark.parametrize("stage", [toxicity.remove_toxic, pii.redact, byte_bpe.encode_documents])
+def test_stages_with_models_give_memory_of_the_driver_back(spark, sf_dir, monkeypatch, stage):
+    given = []
+    monkeypatch.setattr(sys.modules[stage.__module__], "give_back", lambda: given.append(1), raising=False)
+    stage(spark, spark.read.parquet(f"{sf_dir}/documents.parquet"), sf_dir)
+    assert given
+
+
 def test_stages_by_themselves(spark, sf_dir):
     rows = corpus()
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
